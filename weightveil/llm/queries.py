@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontamination
+from . import bpe_tree, decontamination, edit_counts
 
 QUERIES = {
     "op10_benchmark_decontamination": decontamination.op10,
+    "op9_byte_bpe": bpe_tree.op9,
+    "op6_edit_aware_counts": edit_counts.op6,
 }
 ORACLES = {
     "op10_benchmark_decontamination": decontamination.ORACLE,
