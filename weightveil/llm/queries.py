@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import bpe_tree, decontamination, edit_counts, substring_dedup
+from . import bpe_tree, decontamination, edit_counts, jaccard_join, substring_dedup
 
 QUERIES = {
     "op10_benchmark_decontamination": decontamination.op10,
     "op9_byte_bpe": bpe_tree.op9,
     "op6_edit_aware_counts": edit_counts.op6,
     "op7_substring_dedup": substring_dedup.op7,
+    "op4_ngram_jaccard_join": jaccard_join.op4,
 }
 ORACLES = {
     "op10_benchmark_decontamination": decontamination.ORACLE,
     "op7_substring_dedup": substring_dedup.ORACLE,
+    "op4_ngram_jaccard_join": jaccard_join.ORACLE,
 }
