@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe_tree, decontamination, edit_counts, jaccard_join, substring_dedup
+from . import bpe_tree, decontamination, edit_counts, jaccard_join, quality_votes, substring_dedup
 
 QUERIES = {
     "op10_benchmark_decontamination": decontamination.op10,
@@ -10,6 +10,7 @@ QUERIES = {
     "op6_edit_aware_counts": edit_counts.op6,
     "op7_substring_dedup": substring_dedup.op7,
     "op4_ngram_jaccard_join": jaccard_join.op4,
+    "op5_quality_votes": quality_votes.op5,
 }
 ORACLES = {
     "op10_benchmark_decontamination": decontamination.ORACLE,
