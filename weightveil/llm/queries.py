@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe_tree, decontamination, edit_counts, jaccard_join, quality_votes, substring_dedup
+from . import bpe_tree, decontamination, edit_counts, jaccard_join, quality_votes, sharding, substring_dedup, telephony
 
 QUERIES = {
     "op10_benchmark_decontamination": decontamination.op10,
@@ -11,6 +11,8 @@ QUERIES = {
     "op7_substring_dedup": substring_dedup.op7,
     "op4_ngram_jaccard_join": jaccard_join.op4,
     "op5_quality_votes": quality_votes.op5,
+    "op2_telephony_media": telephony.op2,
+    "op3_hash_tree_sharding": sharding.op3,
 }
 ORACLES = {
     "op10_benchmark_decontamination": decontamination.ORACLE,
