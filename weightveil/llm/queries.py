@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe_tree, decontamination, edit_counts, jaccard_join, quality_votes, sharding, substring_dedup, telephony
+from . import bpe_tree, decontamination, edit_counts, jaccard_join, quality_votes, recurrent_lm, sharding, substring_dedup, telephony
 
 QUERIES = {
     "op10_benchmark_decontamination": decontamination.op10,
@@ -13,6 +13,7 @@ QUERIES = {
     "op5_quality_votes": quality_votes.op5,
     "op2_telephony_media": telephony.op2,
     "op3_hash_tree_sharding": sharding.op3,
+    "op8_recurrent_lm": recurrent_lm.op8,
 }
 ORACLES = {
     "op10_benchmark_decontamination": decontamination.ORACLE,
