@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe_tree, decontamination, edit_counts, jaccard_join, quality_votes, recurrent_lm, sharding, substring_dedup, telephony
+from . import bpe_tree, decontamination, edit_counts, jaccard_join, quality_votes, recurrent_lm, secret_scan, sharding, substring_dedup, telephony
 
 QUERIES = {
     "op10_benchmark_decontamination": decontamination.op10,
@@ -14,6 +14,7 @@ QUERIES = {
     "op2_telephony_media": telephony.op2,
     "op3_hash_tree_sharding": sharding.op3,
     "op8_recurrent_lm": recurrent_lm.op8,
+    "op1_secret_scan": secret_scan.op1,
 }
 ORACLES = {
     "op10_benchmark_decontamination": decontamination.ORACLE,
