@@ -243,7 +243,7 @@ def verified(pairs: DataFrame, texts: DataFrame, words: int = WORDS, percent: in
 
 
 def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
-    """Documents (doc_id, fp, node, n_shingles, component_id) and links between different sets (a, b,
+    """Documents (doc_id, fp, root, n_shingles, component_id) and links between different sets (a, b,
     n_common): enough of them to connect whatever is linked."""
     spark = docs.sparkSession
     common.ship(spark)
@@ -292,10 +292,23 @@ def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple
     out = points.filter("node IS NOT NULL").select("doc_id", "fp", "node", "n").join(root, "node", "left")
     out = out.withColumn("root", F.coalesce("root", "node"))
     least = out.filter("n > 0").groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    out = out.join(least, "root", "left").select("doc_id", "fp", "node", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    out = out.join(least, "root", "left").select("doc_id", "fp", "root", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
     return out, links
 
 
+def first_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """Rows of docs, all columns: of each group of linked ones that with the smallest doc_id (nulls last), and
+    all that link with nothing."""
+    found, _ = joined(docs, words, percent)
+    found, _ = common.stored(found, "groups")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "fp")).alias("x")
+    keep = found.filter("n_shingles > 0").groupBy("root").agg(first).select("x.fp", F.lit(True).alias("one"))
+    keep = keep.union(found.filter("n_shingles = 0").select("fp", F.lit(False)).distinct()).withColumnRenamed("fp", "_fp")
+    d = docs.withColumn("_key", F.xxhash64(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)), F.coalesce("text", F.lit(""))))
+    d = d.join(keep, d["_key"] == keep["_fp"]).withColumn("_n", F.row_number().over(Window.partitionBy("_key").orderBy("doc_id")))
+    return d.filter("_n = 1 OR NOT one").select(*docs.columns)
+
+
 def op4(spark, sf_dir: str) -> DataFrame:
     return joined(common.table(spark, sf_dir, "documents"))[0].select("doc_id", "n_shingles", "component_id")
 
