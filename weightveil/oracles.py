@@ -75,16 +75,16 @@ def reduced_anon(costs: str) -> list[str]:
 SAMPLED = f"SELECT v, parent, sum(CASE WHEN rk > 0 THEN {GAP.format(rk='rk')} ELSE 0 END) OVER (ORDER BY rk) AS c FROM tree"
 LEAST = "SELECT v, parent, rk AS c FROM tree"
 LINEAR_ANON = [
-    "lab AS (SELECT a.src, a.dst, a.t, CASE WHEN tree.v IS NULL THEN 1 ELSE 0 END AS loose, coalesce(tree.rk, a.rk_src) AS at FROM arr a LEFT JOIN tree ON tree.v = a.dst AND tree.parent = a.src)",
-    "num AS (SELECT *, row_number() OVER (ORDER BY t, loose, at, src, dst) AS n FROM lab)",
+    "lab AS (SELECT a.src, a.dst, a.t, CASE WHEN tree.v IS NULL THEN 1 ELSE 0 END AS loose, coalesce(tree.rk, a.rk_src) AS pos FROM arr a LEFT JOIN tree ON tree.v = a.dst AND tree.parent = a.src)",
+    "num AS (SELECT *, row_number() OVER (ORDER BY t, loose, pos, src, dst) AS n FROM lab)",
 ]
 SAMPLED_LINEAR = [*LINEAR_ANON, f"val AS (SELECT *, sum({GAP.format(rk='n')}) OVER (ORDER BY n) AS tn FROM num)"]
 STRIDED_LINEAR = [
     *LINEAR_ANON,
-    "tops AS (SELECT at, n, n - coalesce(lag(n) OVER (ORDER BY at), 0) AS step FROM num WHERE loose = 0)",
+    "tops AS (SELECT pos, n, n - coalesce(lag(n) OVER (ORDER BY pos), 0) AS step FROM num WHERE loose = 0)",
     "stride AS (SELECT coalesce(max(step), 1) + 1 AS s FROM tops)",
     "cnt AS (SELECT *, sum(1 - loose) OVER (ORDER BY n) AS below FROM num)",
-    "val AS (SELECT cnt.*, below * s + CASE WHEN loose = 1 THEN cnt.n - coalesce(tops.n, 0) ELSE 0 END AS tn FROM cnt LEFT JOIN tops ON tops.at = cnt.below, stride)",
+    "val AS (SELECT cnt.*, below * s + CASE WHEN loose = 1 THEN cnt.n - coalesce(tops.n, 0) ELSE 0 END AS tn FROM cnt LEFT JOIN tops ON tops.pos = cnt.below, stride)",
 ]
 FROM_LABELS = [
     "top AS (SELECT dst AS v, tn FROM val WHERE loose = 0)",
@@ -104,7 +104,7 @@ FOREST = [
     "forest AS (SELECT a, b, eid, w FROM keyed JOIN way ON x = a AND y = b WHERE m = k)",
 ]
 MST_ROWS = "SELECT rk AS row_id, 'MST' AS category, lag_eid AS lhs_label, eid AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM (SELECT eid, row_number() OVER (ORDER BY w, a, b) - 1 AS rk, lag(eid) OVER (ORDER BY w, a, b) AS lag_eid FROM {t}) WHERE rk > 0"
-LISTS = ["at AS (SELECT src, dst, w, row_number() OVER (PARTITION BY src ORDER BY w, dst) AS place FROM edges)"]
+LISTS = ["listed AS (SELECT src, dst, w, row_number() OVER (PARTITION BY src ORDER BY w, dst) AS place FROM edges)"]
 
 
 def _sql(steps: list[str], last: str) -> str:
@@ -167,11 +167,11 @@ def made(names: tuple[str, ...]) -> dict[str, str]:
         "anon_mst_nation": _sql(base["nation"] + PAIRS, f"SELECT a, b, eid, CAST(sum({GAP.format(rk='(n - 1)')}) OVER (ORDER BY n) AS BIGINT) AS w_anon FROM (SELECT *, row_number() OVER (ORDER BY w, a, b) AS n FROM pairs)"),
         "verify_mst_user": "SELECT 0::BIGINT AS differs",
         "verify_knn_user": "SELECT 0::BIGINT AS lists_differ, 0::BIGINT AS sets_differ",
-        "knn_rows_user_k5": _sql(base["user"] + LISTS, f"SELECT x.src * 4294967296 + x.dst AS row_id, 'KNN' AS category, x.src * 4294967296 + y.dst AS lhs_label, x.src * 4294967296 + x.dst AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM at x JOIN at y ON y.src = x.src AND y.place = least(x.place - 1, 5) WHERE x.place > 1"),
-        "knn_set_rows_user_k5": _sql(base["user"] + LISTS, f"SELECT {LABEL} AS row_id, 'KNN' AS category, CASE WHEN place <= 5 THEN {LABEL} ELSE -2 - src END AS lhs_label, CASE WHEN place <= 5 THEN -2 - src ELSE {LABEL} END AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM at"),
-        "knn_lists_part_k10": _sql(base["part"] + LISTS, "SELECT * FROM at WHERE place <= 10"),
+        "knn_rows_user_k5": _sql(base["user"] + LISTS, f"SELECT x.src * 4294967296 + x.dst AS row_id, 'KNN' AS category, x.src * 4294967296 + y.dst AS lhs_label, x.src * 4294967296 + x.dst AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM listed x JOIN listed y ON y.src = x.src AND y.place = least(x.place - 1, 5) WHERE x.place > 1"),
+        "knn_set_rows_user_k5": _sql(base["user"] + LISTS, f"SELECT {LABEL} AS row_id, 'KNN' AS category, CASE WHEN place <= 5 THEN {LABEL} ELSE -2 - src END AS lhs_label, CASE WHEN place <= 5 THEN -2 - src ELSE {LABEL} END AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM listed"),
+        "knn_lists_part_k10": _sql(base["part"] + LISTS, "SELECT * FROM listed WHERE place <= 10"),
         "knn_path_part_k20": _sql(part, "SELECT * FROM ord WHERE rk <= 20"),
-        "anon_knn_user": _sql(base["user"] + LISTS, f"SELECT src, dst, CAST(CASE WHEN place <= 5 THEN t ELSE max(t) OVER (PARTITION BY src) + 1 + {SLACK} END AS BIGINT) AS w_anon FROM (SELECT *, sum(CASE WHEN place <= 5 THEN {GAP.format(rk='(src + place)')} ELSE 0 END) OVER (PARTITION BY src ORDER BY place) AS t FROM at)"),
+        "anon_knn_user": _sql(base["user"] + LISTS, f"SELECT src, dst, CAST(CASE WHEN place <= 5 THEN t ELSE max(t) OVER (PARTITION BY src) + 1 + {SLACK} END AS BIGINT) AS w_anon FROM (SELECT *, sum(CASE WHEN place <= 5 THEN {GAP.format(rk='(src + place)')} ELSE 0 END) OVER (PARTITION BY src ORDER BY place) AS t FROM listed)"),
         "vecnn_graph_k8": "WITH e AS (SELECT vec_id, embedding AS x FROM embeddings WHERE embedding IS NOT NULL), d AS (SELECT a.vec_id AS src, b.vec_id AS dst, CAST(floor(sqrt(list_sum(list_transform(list_zip(a.x, b.x), lambda p: (p[1]::DOUBLE - p[2]::DOUBLE) * (p[1]::DOUBLE - p[2]::DOUBLE)))) * 10000 + 0.5) AS BIGINT) AS w FROM e a JOIN e b ON a.vec_id <> b.vec_id) SELECT * FROM d QUALIFY row_number() OVER (PARTITION BY src ORDER BY w, dst) <= 8",
         "page_link_summary": "WITH l AS (SELECT DISTINCT src, dst FROM (SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS src, unnest(regexp_extract_all(html, 'href=[\"'']([^\"'']+)[\"'']', 1)) AS dst FROM pages) WHERE src <> '' AND src <> dst) SELECT count(*) AS n_arcs, count(DISTINCT src) AS n_hosts, count(DISTINCT dst) AS n_targets, (SELECT count(*) FROM (SELECT src FROM l UNION SELECT dst FROM l)) AS n_names FROM l",
         "window_arcs_user": "SELECT time_bucket(INTERVAL 1 hour, ts) AS opens, user_id AS src, event_type AS kind, count(*) AS n FROM events GROUP BY ALL",

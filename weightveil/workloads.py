@@ -141,7 +141,7 @@ def _solved(method: str):
 
     def query(spark, sf_dir):
         s = substrate(spark, sf_dir, "nation")
-        x = solve(models.reduced(s.edges, ROOT, order=s.order), Objective.min_sum(), Bounds(1.0, 10000.0), method)
+        x = solve(models.reduced(s.edges, ROOT, order=s.order), Objective.min_sum(), Bounds(1.0, 10000.0), method, iters=20)
         return x.agg(F.count("*").alias("n_vars"), F.round(F.sum("w"), 3).alias("total"))
 
     return query
