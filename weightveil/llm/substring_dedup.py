@@ -29,24 +29,18 @@ LENGTH = 35
 # A perfect difference set modulo 21.
 PERIOD = 21
 COVER = (0, 1, 4, 14, 16)
-#: A tag holds a position, this many bits of the doc_id and two bits of count.
-ID_BITS = 28
+#: A place holds a position and, where the owner is a hash of the text, this many bits of a second one.
+KEY_BITS = 28
 
 
-def _tags(pos: np.ndarray, doc_id: np.ndarray, count) -> np.ndarray:
-    return (pos.astype(np.int64) << (ID_BITS + 2)) | ((doc_id & ((1 << ID_BITS) - 1)) << 2) | count
-
-
-def _ids(rows: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
-    return rows.column("doc_id").fill_null(0).to_numpy(zero_copy_only=False), rows.column("fp").to_numpy()
-
-
-def _found(keys: list[np.ndarray], pos: np.ndarray, fp: np.ndarray, doc_id: np.ndarray) -> pa.RecordBatch:
-    """Rows key.., fp, tag. Count 1: an occurrence, alone in its slice. Count 2: the key was seen more than
-    once in a slice (without a place). Count 0: an occurrence known to repeat; its key only spreads it."""
-    n = len(pos)
+def _found(keys: list[np.ndarray], owner: np.ndarray, place: np.ndarray, all_known: np.ndarray | None = None) -> pa.RecordBatch:
+    """Rows key.., owner, tag (place and count). Count 1: an occurrence, alone in its slice. Count 2: the key was
+    seen more than once (without a place). Count 0: an occurrence known to repeat; its key only spreads it.
+    all_known: occurrences in texts that have copies; they repeat, and nobody has to be told where."""
+    n = len(place)
     if not n:
-        return _rows([np.zeros(0, np.int64)] * len(keys), np.zeros(0, np.int64), np.zeros(0, np.int64))
+        return _rows([np.zeros(0, np.uint64)] * len(keys), np.zeros(0, np.int64), np.zeros(0, np.int64))
+    told = np.ones(n, bool) if all_known is None else ~all_known
     order = np.lexsort(keys[::-1])
     differs = np.zeros(n, bool)
     for k in keys:
@@ -54,24 +48,23 @@ def _found(keys: list[np.ndarray], pos: np.ndarray, fp: np.ndarray, doc_id: np.n
         differs[1:] |= k[1:] != k[:-1]
     differs[0] = True
     group = np.cumsum(differs) - 1
-    many = np.bincount(group)[group] > 1
+    many = ((np.bincount(group) > 1) | (np.bincount(group, ~told[order]) > 0))[group]
     lead, known, alone = order[differs & many], order[many], order[~many]
-    spread = signed(fp[known].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + pos[known].astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F))
-    out = [np.concatenate([signed(k[alone]), signed(k[lead]), spread]) for k in keys]
-    tags = np.concatenate([_tags(pos[alone], doc_id[alone], 1), np.full(len(lead), 2, np.int64), _tags(pos[known], doc_id[known], 0)])
-    return _rows(out, np.concatenate([fp[alone], np.zeros(len(lead), np.int64), fp[known]]), tags)
+    known = known[told[known]]
+    spread = owner[known].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + place[known].astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)
+    none = np.zeros(len(lead), np.int64)
+    return _rows([np.concatenate([k[alone], k[lead], spread]) for k in keys], np.concatenate([owner[alone], none, owner[known]]), np.concatenate([place[alone] << 2 | 1, none + 2, place[known] << 2]))
 
 
-def _rows(keys: list[np.ndarray], fp: np.ndarray, tags: np.ndarray) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([*map(pa.array, keys), pa.array(fp), pa.array(tags)], names=[*[f"k{i}" for i in range(len(keys))], "fp", "tag"])
+def _rows(keys: list[np.ndarray], owner: np.ndarray, tags: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([*(pa.array(signed(k)) for k in keys), pa.array(owner), pa.array(tags)], names=[*[f"k{i}" for i in range(len(keys))], "owner", "tag"])
 
 
 def _repeated(rows: DataFrame, keys: list[str]) -> DataFrame:
-    """fp, id_bits, places of the occurrences that repeat, one row for each text."""
-    seen = rows.withColumn("n", F.sum(F.col("tag").bitwiseAND(F.lit(3))).over(Window.partitionBy(*keys)))
+    """owner, place of the occurrences that repeat."""
     count = F.col("tag").bitwiseAND(F.lit(3))
-    kept = seen.filter((count == 0) | ((count == 1) & (F.col("n") > 1)))
-    return kept.groupBy("fp", F.shiftright("tag", 2).bitwiseAND(F.lit((1 << ID_BITS) - 1)).alias("id_bits")).agg(F.collect_list(F.shiftright("tag", ID_BITS + 2).cast("int")).alias("places"))
+    seen = rows.withColumn("n", F.sum(count).over(Window.partitionBy(*keys)))
+    return seen.filter((count == 0) | ((count == 1) & (F.col("n") > 1))).select("owner", F.shiftright("tag", 2).alias("place"))
 
 
 def _anchors(length: int, period: int, cover: tuple[int, ...]):
@@ -80,12 +73,11 @@ def _anchors(length: int, period: int, cover: tuple[int, ...]):
     def run(it):
         for rows, buf, offs in common.batches(it):
             w = Words(buf, offs)
-            doc_id, fp = _ids(rows)
-            counts = w.counts()
-            text = np.repeat(np.arange(len(counts)), counts)
+            owner, bits = rows.column("owner").to_numpy(), rows.column("bits").to_numpy()
+            counts, text = w.counts(), w.text_of()
             pos = np.arange(len(w)) - w.first[:-1][text]
             at = np.flatnonzero(member[pos % period] & (pos + size <= counts[text]) & (counts[text] >= length))
-            yield _found([w.runs(at, size)], pos[at], fp[text[at]], doc_id[text[at]])
+            yield _found([w.runs(at, size)], owner[text[at]], pos[at] << KEY_BITS | bits[text[at]])
 
     return run
 
@@ -94,8 +86,7 @@ def _windows(length: int, period: int):
     def run(it):
         for rows, buf, offs in common.batches(it):
             w = Words(buf, offs, twice=True)
-            doc_id, fp = _ids(rows)
-            counts = w.counts()
+            row, copies = rows.column("row").to_numpy(), rows.column("copies").to_numpy()
             edge = np.zeros(len(w) + 1, np.int64)
             places = rows.column("places")
             text = np.repeat(np.arange(rows.num_rows), np.diff(places.offsets.to_numpy()))
@@ -105,8 +96,8 @@ def _windows(length: int, period: int):
             np.add.at(edge, low, 1)
             np.add.at(edge, high, -1)
             at = np.flatnonzero(np.cumsum(edge)[:-1] > 0)
-            text = np.repeat(np.arange(len(counts)), counts)[at]
-            yield _found([w.runs(at, length), w.runs(at, length, True)], at - w.first[:-1][text], fp[text], doc_id[text])
+            text = w.text_of()[at]
+            yield _found([w.runs(at, length), w.runs(at, length, True)], row[text], at - w.first[:-1][text], copies[text] > 1)
 
     return run
 
@@ -118,26 +109,28 @@ def _digest(words: list[bytes]) -> str:
 def _whole(it):
     for batch in it:
         words = [t.encode().split() for t in batch.column("text").to_pylist()]
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("fp"), pa.array(list(map(len, words)), pa.int64()), pa.array(list(map(_digest, words)), pa.string())], names=["doc_id", "fp", "n_words", "whole_sha256"])
+        yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "fp", "owner", "bits")), pa.array(list(map(len, words)), pa.int64()), pa.array(list(map(_digest, words)), pa.string())], names=["doc_id", "fp", "owner", "bits", "n_words", "whole_sha256"])
 
 
 def _cutter(length: int, with_text: bool):
     def run(it):
         for batch in it:
             removed, digest, texts = [], [], []
-            for text, places in zip(batch.column("text").to_pylist(), batch.column("places"), strict=True):
+            for text, copies, places in zip(batch.column("text").to_pylist(), batch.column("copies").to_pylist(), batch.column("places"), strict=True):
                 words = text.encode().split()
-                edge = np.zeros(len(words) + 1, np.int64)
-                at = places.values.to_numpy()
-                np.add.at(edge, at, 1)
-                np.add.at(edge, at + length, -1)
-                keep = np.cumsum(edge)[:-1] == 0
-                kept = list(compress(words, keep.tolist()))
+                if copies > 1:
+                    kept = []
+                else:
+                    edge = np.zeros(len(words) + 1, np.int64)
+                    at = places.values.to_numpy()
+                    np.add.at(edge, at, 1)
+                    np.add.at(edge, at + length, -1)
+                    kept = list(compress(words, (np.cumsum(edge)[:-1] == 0).tolist()))
                 removed.append(len(words) - len(kept))
                 digest.append(_digest(kept))
                 texts.append(b" ".join(kept).decode())
-            cols = [batch.column("fp"), batch.column("id_bits"), pa.array(removed, pa.int64()), pa.array(digest, pa.string())]
-            yield pa.RecordBatch.from_arrays([*cols, *([pa.array(texts, pa.string())] if with_text else [])], names=["fp", "id_bits", "n_removed", "cut_sha256", *["kept_text"] * with_text])
+            cols = [batch.column("owner"), batch.column("bits"), pa.array(removed, pa.int64()), pa.array(digest, pa.string())]
+            yield pa.RecordBatch.from_arrays([*cols, *([pa.array(texts, pa.string())] if with_text else [])], names=["owner", "bits", "n_removed", "cut_sha256", *["kept_text"] * with_text])
 
     return run
 
@@ -146,21 +139,24 @@ def removed(docs: DataFrame, length: int = LENGTH, period: int = PERIOD, cover:
     """doc_id, fp, n_words, n_removed, kept_sha256 for each row; with_text adds kept_text, null where all is kept."""
     spark = docs.sparkSession
     common.ship(spark)
-    bits = F.coalesce(F.col("doc_id"), F.lit(0)).bitwiseAND(F.lit((1 << ID_BITS) - 1)).cast("long").alias("id_bits")
-    d = common.keyed(docs)
-    anchors = d.mapInArrow(_anchors(length, period, cover), "k0 long, fp long, tag long")
-    near, near_at = common.stored(_repeated(anchors, ["k0"]), "anchors")
+    # (owner, bits) stands for a text: rows with the same one have the same result.
+    d = common.keyed(docs).withColumns({"owner": F.xxhash64("text"), "bits": F.xxhash64(F.lit(length), "text").bitwiseAND(F.lit((1 << KEY_BITS) - 1))})
+    anchors = d.select("text", "owner", "bits").mapInArrow(_anchors(length, period, cover), "k0 long, owner long, tag long")
+    near = _repeated(anchors, ["k0"]).groupBy("owner", F.col("place").bitwiseAND(F.lit((1 << KEY_BITS) - 1)).alias("bits")).agg(F.collect_set(F.shiftright("place", KEY_BITS).cast("int")).alias("places"))
+    near, near_at = common.stored(near, "anchors")
     common.release(spark)
-    held, _ = common.stored(d.select("doc_id", "fp", "text", bits).join(near, ["fp", "id_bits"]), "held")
+    copies = d.groupBy("owner", "bits").agg(F.count("*").alias("copies"))
+    held = d.select("owner", "bits", "text").join(near, ["owner", "bits"]).dropDuplicates(["owner", "bits"]).join(copies, ["owner", "bits"])
+    held, _ = common.stored(held.withColumn("row", F.monotonically_increasing_id()), "held")  # written, so it stays
     common.drop(spark, near_at)
     common.release(spark)
-    windows = held.select("doc_id", "fp", "text", "places").mapInArrow(_windows(length, period), "k0 long, k1 long, fp long, tag long")
-    found = _repeated(windows, ["k0", "k1"])
-    texts = held.select("fp", "id_bits", "text").dropDuplicates(["fp", "id_bits"])
-    cut = texts.join(found, ["fp", "id_bits"]).select("fp", "id_bits", "text", "places").mapInArrow(_cutter(length, with_text), "fp long, id_bits long, n_removed long, cut_sha256 string" + ", kept_text string" * with_text)
-    whole = d.mapInArrow(_whole, "doc_id long, fp long, n_words long, whole_sha256 string").withColumn("id_bits", bits)
+    windows = held.select("text", "row", "places", "copies").mapInArrow(_windows(length, period), "k0 long, k1 long, owner long, tag long")
+    found = _repeated(windows, ["k0", "k1"]).groupBy(F.col("owner").alias("row")).agg(F.collect_list(F.col("place").cast("int")).alias("places"))
+    cut = held.drop("places").join(found, "row", "left").filter("copies > 1 OR places IS NOT NULL")
+    cut = cut.select("owner", "bits", "text", "copies", "places").mapInArrow(_cutter(length, with_text), "owner long, bits long, n_removed long, cut_sha256 string" + ", kept_text string" * with_text)
+    whole = d.mapInArrow(_whole, "doc_id long, fp long, owner long, bits long, n_words long, whole_sha256 string")
     out = ["doc_id", "fp", "n_words", F.coalesce("n_removed", F.lit(0)).cast("long").alias("n_removed"), F.coalesce("cut_sha256", "whole_sha256").alias("kept_sha256")]
-    return whole.join(cut, ["fp", "id_bits"], "left").select(*out, *["kept_text"] * with_text)
+    return whole.join(cut, ["owner", "bits"], "left").select(*out, *["kept_text"] * with_text)
 
 
 def op7(spark, sf_dir: str) -> DataFrame:
