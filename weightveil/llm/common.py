@@ -72,11 +72,25 @@ def keyed(docs: DataFrame) -> DataFrame:
     of docs is kept, so clashing names do no harm."""
     return docs.select(
         F.col("doc_id").cast("long").alias("doc_id"),
-        F.xxhash64(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)), F.coalesce("text", F.lit(""))).alias("fp"),
+        F.xxhash64(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1).cast("long")), F.coalesce("text", F.lit(""))).alias("fp"),
         F.coalesce("text", F.lit("")).alias("text"),
     )
 
 
+def rowed(docs: DataFrame) -> DataFrame:
+    """row (a struct of all columns, whatever their names), doc_id, fp, text as keyed() makes them."""
+    whole = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
+    d = docs.select(whole, F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    return d.withColumn("fp", F.xxhash64(F.coalesce("doc_id", F.lit(-1).cast("long")), "text"))
+
+
+def without(docs: DataFrame, bad: DataFrame) -> DataFrame:
+    """Rows of docs, all columns, whose (doc_id, fp) isn't in bad."""
+    keys = bad.select(F.col("doc_id").alias("_id"), F.col("fp").alias("_fp")).distinct()
+    d = rowed(docs)
+    return d.join(keys, (d["fp"] == keys["_fp"]) & d["doc_id"].eqNullSafe(keys["_id"]), "left_anti").select("row.*")
+
+
 def utf8(column) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and offsets (one more than rows) of an Arrow string or binary column; nulls are empty."""
     if isinstance(column, pa.ChunkedArray):

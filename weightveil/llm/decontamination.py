@@ -189,11 +189,7 @@ def op10(spark, sf_dir: str) -> DataFrame:
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
     """Rows of docs, all columns, that hold no benchmark window."""
-    spark = docs.sparkSession
-    common.ship(spark)
-    bad = scan(docs, items, window).filter("contaminated").select(F.col("doc_id").alias("_id"), F.col("fp").alias("_fp")).distinct()
-    d = docs.withColumn("_key", F.xxhash64(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)), F.coalesce("text", F.lit(""))))
-    return d.join(bad, (d["_key"] == bad["_fp"]) & d["doc_id"].cast("long").eqNullSafe(bad["_id"]), "left_anti").select(*docs.columns)
+    return common.without(docs, scan(docs, items, window).filter("contaminated"))
 
 
 ORACLE = r"""

@@ -151,6 +151,4 @@ def op5(spark, sf_dir: str) -> DataFrame:
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """Rows of docs, all columns, that are not rejected."""
-    bad = scored(docs, labels).filter("predicted = 0").select(F.col("doc_id").alias("_id"), F.col("fp").alias("_fp")).distinct()
-    d = docs.withColumn("_key", F.xxhash64(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)), F.coalesce("text", F.lit(""))))
-    return d.join(bad, (d["_key"] == bad["_fp"]) & d["doc_id"].cast("long").eqNullSafe(bad["_id"]), "left_anti").select(*docs.columns)
+    return common.without(docs, scored(docs, labels).filter("predicted = 0"))

@@ -224,13 +224,17 @@ def findings(docs: DataFrame, forest: Forest) -> DataFrame:
 
 def redacted(docs: DataFrame, forest: Forest, mask: str = MASK) -> DataFrame:
     """docs, all rows and columns, with secrets masked in text; n_chars follows where there is one."""
-    df = docs.withColumn("_text", F.coalesce("text", F.lit("")))
-    df = _scored(df, forest)
+    df = _scored(common.rowed(docs).select("row", F.col("text").alias("_text")), forest)
     parts = F.transform("_found", lambda x: F.concat(F.when(x["probability"] >= THRESHOLD, F.lit(mask)).otherwise(x["candidate"]), F.col("_pieces")[x["finding"] + 1]))
-    text = F.when(F.size("_cands") > 0, F.concat(F.col("_pieces")[0], F.array_join(parts, ""))).otherwise(F.col("text"))
-    out = df.withColumn("_text", text)
-    columns = [F.col("_text").alias(c) if c == "text" else F.when(F.size("_cands") > 0, F.length("_text")).otherwise(F.col(c)).cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns]
-    return out.select(*columns)
+    text = F.when(F.size("_cands") > 0, F.concat(F.col("_pieces")[0], F.array_join(parts, ""))).otherwise(F.col("row")["text"])
+    df = df.select("row", text.alias("_masked"), (F.size("_cands") > 0).alias("_any"))
+    columns = [F.col("row")[c].alias(c) for c in docs.columns]
+    for k, c in enumerate(docs.columns):
+        if c == "text":
+            columns[k] = F.col("_masked").alias(c)
+        elif c == "n_chars":
+            columns[k] = F.when(F.col("_any"), F.length("_masked")).otherwise(F.col("row")[c]).cast(docs.schema[c].dataType).alias(c)
+    return df.select(*columns)
 
 
 def op1(spark, sf_dir: str) -> DataFrame:
