@@ -8,10 +8,11 @@ sets of the wanted similarity share one of their first (n - needed + 1) shingles
 order puts shingles first that few documents hold, by a sketch of fixed size over all of them.
 
 1. every text: set hash, size, point; sketch of how many documents hold a shingle.
-2. prefix shingles meet; each node is first checked against the one other it meets most often, and what
-   is linked so forms groups: most copies end here without any pair of them being listed.
-3. what still meets across groups is searched by trees over blocks of bounded size. Surviving pairs are
-   verified on their texts.
+2. prefix shingles meet (those that the same documents hold count as one); each node is first checked against
+   the one other it meets most often, and what is linked so forms groups: most copies end here.
+3. what still meets across groups is searched by trees over blocks of bounded size. Of the surviving pairs a
+   forest, the likeliest first, is verified on the texts, and groups are merged; so a large group of near copies costs
+   about one pair a document. Then all surviving pairs across the new groups are verified: near misses, for the most part.
 
 Texts with equal sets are one node (named by a 64-bit hash of the set), however many there are.
 
@@ -32,7 +33,9 @@ from . import common
 from .components import components
 from .wordspans import LOWER, NON_SPACE, Words, _mix, signed
 
-WORDS, PERCENT, GROUPS, CELL_BITS = 5, 80, 64, 18
+WORDS, PERCENT, GROUPS, CELL_BITS = 5, 80, 256, 18
+#: Counts are kept in bytes; one that reaches this bounds nothing.
+FULL = 255
 #: Points of one tree; a larger bucket is searched as pairs of blocks. Points in a leaf.
 BLOCK, LEAF = 2048, 32
 #: Partners that are compared with one copy of a text.
@@ -75,7 +78,7 @@ def _points(words: int):
                 held.append((h >> np.uint64(64 - CELL_BITS)).astype(np.int64))
                 node.append(set_hash(h))
                 size.append(len(h))
-                point.append(np.minimum(np.bincount((h & np.uint64(GROUPS - 1)).astype(np.int64), minlength=GROUPS), 65535).astype(np.uint16).tobytes())
+                point.append(np.minimum(np.bincount((h & np.uint64(GROUPS - 1)).astype(np.int64), minlength=GROUPS), FULL).astype(np.uint8).tobytes())
             cells += np.bincount(np.concatenate(held), minlength=1 << CELL_BITS)
             yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("fp"), pa.array(node, pa.int64()), pa.array(size, pa.int32()), pa.array(point, pa.binary()), pa.nulls(len(node), pa.binary())], names=["doc_id", "fp", "node", "n", "point", "cells"])
         if cells.any():
@@ -122,54 +125,83 @@ def _prefixes(words: int, percent: int, shared):
     return run
 
 
+def overlap(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Sums of the smaller counts; as many as one likes where a count is full."""
+    low = np.minimum(x, y)
+    return low.sum(-1, dtype=np.int64) + (low == FULL).any(-1) * np.int64(1 << 40)
+
+
 class Boxes:
-    """A packed tree of one block's points, in order of size: leaves of LEAF points with their upper corners,
-    and one level of LEAF leaves above them."""
+    """A packed tree of one block's points: leaves of LEAF points with their upper corners, and one level of
+    LEAF leaves above them. Leaves whose points are all of one group have no pairs among themselves."""
 
-    def __init__(self, points: np.ndarray, sizes: np.ndarray):
-        self.points, self.sizes = points, sizes
-        self.leaf = np.arange(0, len(points), LEAF)
+    def __init__(self, points: np.ndarray, sizes: np.ndarray, root: np.ndarray):
+        self.points, self.leaf = points, np.arange(0, len(points), LEAF)
         self.corner = np.maximum.reduceat(points, self.leaf, axis=0)
-        self.least = np.minimum.reduceat(sizes, self.leaf)
-        self.most = np.maximum.reduceat(sizes, self.leaf)
+        self.least, self.most = np.minimum.reduceat(sizes, self.leaf), np.maximum.reduceat(sizes, self.leaf)
+        self.low, self.high = np.minimum.reduceat(root, self.leaf), np.maximum.reduceat(root, self.leaf)
         self.node = np.arange(0, len(self.leaf), LEAF)
         self.node_corner = np.maximum.reduceat(self.corner, self.node, axis=0)
         self.node_least = np.minimum.reduceat(self.least, self.node)
 
-    def near(self, corner: np.ndarray, least: int, percent: int) -> np.ndarray:
-        """Leaves that may hold a partner of a point within this corner and of at least this size."""
-        nodes = np.flatnonzero(np.minimum(self.node_corner, corner).sum(1) >= needed(self.node_least + 0, least, percent))
-        if not len(nodes):
-            return nodes
-        leaves = np.concatenate([np.arange(self.node[k], min(self.node[k] + LEAF, len(self.leaf))) for k in nodes])
-        return leaves[np.minimum(self.corner[leaves], corner).sum(1) >= needed(self.least[leaves], least, percent)]
+    def near(self, q: int, percent: int) -> np.ndarray:
+        """Leaves from q on that may hold a partner, in another group, of a point of leaf q."""
+        corner, least = self.corner[q], self.least[q]
+        nodes = np.flatnonzero(overlap(self.node_corner, corner) >= needed(self.node_least, least, percent))
+        leaves = (self.node[nodes, None] + np.arange(LEAF)).ravel()
+        leaves = leaves[(leaves >= q) & (leaves < len(self.leaf))]
+        other = (self.low[leaves] != self.low[q]) | (self.high[leaves] != self.low[q]) | (self.low[q] != self.high[q])
+        fits = (100 * self.most[leaves] >= percent * least) & (100 * self.most[q] >= percent * self.least[leaves])
+        leaves = leaves[other & fits]
+        return leaves[overlap(self.corner[leaves], corner) >= needed(self.least[leaves], least, percent)]
 
     def pairs(self, percent: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         for q in range(len(self.leaf)):
-            near = self.near(self.corner[q], int(self.least[q]), percent)
             mine = np.arange(self.leaf[q], min(self.leaf[q] + LEAF, len(self.points)))
-            for k in near[near >= q]:
-                other = np.arange(self.leaf[k], min(self.leaf[k] + LEAF, len(self.points)))
-                a, b = np.repeat(mine, len(other)), np.tile(other, len(mine))
-                yield a[a < b], b[a < b]
+            near = self.near(q, percent)
+            other = (self.leaf[near, None] + np.arange(LEAF)).ravel()
+            other = other[other < len(self.points)]
+            a, b = np.repeat(mine, len(other)), np.tile(other, len(mine))
+            yield a[a < b], b[a < b]
+
+
+class Joined:
+    """Sets that grow together, by node."""
+
+    def __init__(self):
+        self.up: dict[int, int] = {}
+
+    def top(self, x: int) -> int:
+        up = self.up
+        while (y := up.get(x, x)) != x:
+            up[x] = up.get(y, y)
+            x = y
+        return x
+
+    def join(self, x: int, y: int) -> bool:
+        """Whether they were apart."""
+        x, y = self.top(x), self.top(y)
+        self.up[max(x, y)] = min(x, y)
+        return x != y
 
 
-def _survivors(percent: int):
-    def bounded(points, sizes, root, blk, a, b):
+def _survivors(percent: int, forest: bool):
+    """Pairs (a, b) of different groups that the bound lets pass; with forest only those that join what no pair
+    before them has joined, the highest bound first."""
+
+    def bounded(points, sizes, root, a, b):
         ok = (root[a] != root[b]) & (100 * np.minimum(sizes[a], sizes[b]) >= percent * np.maximum(sizes[a], sizes[b]))
         a, b = a[ok], b[ok]
-        out = np.zeros(len(a), bool)
-        for s in range(0, len(a), 1 << 15):
-            x, y = points[a[s : s + (1 << 15)]], points[b[s : s + (1 << 15)]]
-            out[s : s + (1 << 15)] = (np.minimum(x, y).sum(1) >= needed(sizes[a[s : s + (1 << 15)]], sizes[b[s : s + (1 << 15)]], percent)) | (x.max(1) == 65535) | (y.max(1) == 65535)
-        return a[out], b[out]
-
-    def search(rows: pa.RecordBatch) -> np.ndarray:
-        """Pairs among whole buckets, sorted by (token, i, j, n)."""
-        get = lambda c: rows.column(c).to_numpy()
-        token, i, j, n, root, node, blk = (get(c) for c in ("token", "i", "j", "n", "root", "node", "blk"))
-        points = np.frombuffer(utf := common.utf8(rows.column("point"))[0], np.uint16).reshape(-1, GROUPS).astype(np.int32)
-        del utf
+        spare = np.empty(len(a), np.int64)
+        for s in range(0, len(a), 1 << 14):
+            x, y = a[s : s + (1 << 14)], b[s : s + (1 << 14)]
+            spare[s : s + (1 << 14)] = overlap(points[x], points[y]) - needed(sizes[x], sizes[y], percent)
+        return a[spare >= 0], b[spare >= 0], spare[spare >= 0]
+
+    def search(rows: pa.RecordBatch, joined: Joined, done: set) -> np.ndarray:
+        """Pairs among whole buckets, sorted by (token, i, j, root, n)."""
+        token, i, j, n, root, node, blk = (rows.column(c).to_numpy() for c in ("token", "i", "j", "n", "root", "node", "blk"))
+        points = common.utf8(rows.column("point"))[0].reshape(-1, GROUPS)
         n = n.astype(np.int64)
         new = np.concatenate([[True], (token[1:] != token[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])])
         group = np.cumsum(new) - 1
@@ -181,17 +213,27 @@ def _survivors(percent: int):
             a = np.flatnonzero((group[:-d] == group[d:]) & small[:-d]) if d < len(group) else np.zeros(0, np.int64)
             if not len(a):
                 break
-            got.append(bounded(points, n, root, blk, a, a + d))
+            got.append(bounded(points, n, root, a, a + d))
         for f, k in zip(first[size > 2 * LEAF], size[size > 2 * LEAF], strict=True):
-            for a, b in Boxes(points[f : f + k], n[f : f + k]).pairs(percent):
+            for a, b in Boxes(points[f : f + k], n[f : f + k], root[f : f + k]).pairs(percent):
                 a, b = a + f, b + f
                 keep = (i[f] == j[f]) | (blk[a] != blk[b])
-                got.append(bounded(points, n, root, blk, a[keep], b[keep]))
-        a, b = (np.concatenate([x[s] for x in got]) if got else np.zeros(0, np.int64) for s in (0, 1))
-        return np.unique(np.stack([np.minimum(node[a], node[b]), np.maximum(node[a], node[b])], 1), axis=0)
+                got.append(bounded(points, n, root, a[keep], b[keep]))
+        a, b, spare = (np.concatenate([x[k] for x in got] or [np.zeros(0, np.int64)]) for k in range(3))
+        low, high = np.minimum(node[a], node[b]), np.maximum(node[a], node[b])
+        if not forest:
+            pairs = np.unique(np.stack([low, high], 1), axis=0)
+            fresh = [k for k, p in enumerate(map(tuple, pairs.tolist())) if p not in done]
+            if len(done) < 1 << 20:
+                done.update(map(tuple, pairs[fresh].tolist()))
+            return pairs[fresh]
+        order = np.lexsort((high, low, -spare))
+        for x, y in np.unique(np.stack([np.concatenate([node[a], node[b]]), np.concatenate([root[a], root[b]])], 1), axis=0).tolist():
+            joined.join(x, y)
+        return np.array([(x, y) for x, y in zip(low[order].tolist(), high[order].tolist(), strict=True) if joined.join(x, y)], np.int64).reshape(-1, 2)
 
     def run(it):
-        rest = None
+        rest, joined, done = None, Joined(), set()
         for batch in it:
             t = pa.Table.from_batches([batch] if rest is None else [rest, batch]).combine_chunks()
             rest = t.to_batches()[0] if t.num_rows else None
@@ -201,11 +243,13 @@ def _survivors(percent: int):
             last = np.flatnonzero(np.logical_or.reduce([k != k[-1] for k in key]))
             cut = int(last[-1]) + 1 if len(last) else 0  # the last bucket may go on in the next batch
             if cut:
-                p = search(rest.slice(0, cut))
+                p = search(rest.slice(0, cut), joined, done)
                 yield pa.RecordBatch.from_arrays([pa.array(p[:, 0]), pa.array(p[:, 1])], names=["a", "b"])
                 rest = rest.slice(cut)
+            if len(joined.up) > 1 << 20:
+                joined = Joined()
         if rest is not None and rest.num_rows:
-            p = search(rest)
+            p = search(rest, joined, done)
             yield pa.RecordBatch.from_arrays([pa.array(p[:, 0]), pa.array(p[:, 1])], names=["a", "b"])
 
     return run
@@ -242,6 +286,22 @@ def verified(pairs: DataFrame, texts: DataFrame, words: int = WORDS, percent: in
     return rows.mapInArrow(_verifier(words, percent), "a long, b long, n_common long")
 
 
+def _across(met: DataFrame, root: DataFrame, held: DataFrame, percent: int) -> DataFrame:
+    """Members of the buckets that hold several groups, dealt to tasks and sorted for _survivors: blocks of at
+    most BLOCK members by size, and each pair of blocks whose sizes can match."""
+    whole = Window.partitionBy("token")
+    across = met.select("token", "node", "n").join(root, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    across = across.withColumns({"low": F.min("root").over(whole), "high": F.max("root").over(whole)}).filter("low != high")
+    across = across.select("token", "node", "n", "root", ((F.row_number().over(whole.orderBy("n", "node")) - 1) / BLOCK).cast("int").alias("blk"))
+    across, _ = common.stored(across, "across")
+    blocks = across.groupBy("token", "blk").agg(F.min("n").alias("least"), F.max("n").alias("most"))
+    i, j = (blocks.select("token", F.col("blk").alias(x), F.col("least").alias(f"{x}_least"), F.col("most").alias(f"{x}_most")) for x in "ij")
+    both = i.join(j, "token").filter((F.col("i") <= F.col("j")) & (percent * F.col("j_least") <= 100 * F.col("i_most"))).select("token", "i", "j")
+    sides = both.select("token", F.col("i").alias("blk"), "i", "j").union(both.filter("i < j").select("token", F.col("j").alias("blk"), "i", "j"))
+    rows = across.join(sides, ["token", "blk"]).join(held.select("node", "point"), "node").select("token", "i", "j", "n", "root", "node", "blk", "point")
+    return rows.repartition("token", "i", "j").sortWithinPartitions("token", "i", "j", "root", "n", "node")
+
+
 def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
     """Documents (doc_id, fp, root, n_shingles, component_id) and links between different sets (a, b,
     n_common): enough of them to connect whatever is linked."""
@@ -255,8 +315,14 @@ def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple
 
     prefix = d.select("text").mapInArrow(_prefixes(words, percent, shared), "token long, node long, n int")
     whole = Window.partitionBy("token")
-    met = prefix.withColumns({"lead": F.min(F.struct("node", "n")).over(whole), "last": F.max("node").over(whole)}).filter(F.col("last") != F.col("lead.node"))
-    met, _ = common.stored(met.select("token", "node", "n", F.col("lead.node").alias("lead"), F.col("lead.n").alias("lead_n")), "met")
+    once = prefix.withColumn("_prev", F.lag("node").over(whole.orderBy("node"))).filter("_prev IS NULL OR _prev != node")
+    met = once.withColumns({"lead": F.min(F.struct("node", "n")).over(whole), "last": F.max("node").over(whole), "size": F.count("*").over(whole), "mark": F.expr("bit_xor(xxhash64(node)) OVER (PARTITION BY token)")}).filter(F.col("last") != F.col("lead.node"))
+    met, met_at = common.stored(met.select("token", "node", "n", F.col("lead.node").alias("lead"), F.col("lead.n").alias("lead_n"), "last", "size", "mark"), "met")
+    common.release(spark)
+    # Of shingles that the same nodes hold one is enough; it counts for all of them.
+    kept = met.filter("node = lead").groupBy("lead", "last", "size", "mark").agg(F.min("token").alias("token"), F.count("*").alias("weight")).select("token", "weight")
+    met, _ = common.stored(met.join(kept, "token").select("token", "node", "n", "lead", "lead_n", "weight"), "kept")
+    common.drop(spark, met_at)
     common.release(spark)
 
     held = points.filter("node IS NOT NULL").join(met.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min(F.struct("fp", "doc_id")).alias("r"), F.first("point").alias("point"))
@@ -266,28 +332,19 @@ def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple
     common.release(spark)
 
     close = met.filter((F.col("node") != F.col("lead")) & (100 * F.least("n", "lead_n") >= percent * F.greatest("n", "lead_n")))
-    often = close.groupBy("node", "lead").count().groupBy("node").agg(F.max(F.struct("count", "lead")).alias("x"))
-    first, _ = common.stored(verified(often.select(F.col("x.lead").alias("a"), F.col("node").alias("b")), texts, words, percent), "first")
-    root, root_at = common.stored(components(first), "root")
-    common.release(spark)
-
-    across = met.select("token", "node", "n").distinct().join(root, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    across = across.withColumns({"low": F.min("root").over(whole), "high": F.max("root").over(whole)}).filter("low != high")
-    order = Window.partitionBy("token").orderBy("n", "node")
-    across = across.select("token", "node", "n", "root", ((F.row_number().over(order) - 1) / BLOCK).cast("int").alias("blk"))
-    across, _ = common.stored(across, "across")
-    blocks = across.groupBy("token", "blk").agg(F.min("n").alias("least"), F.max("n").alias("most"))
-    i, j = (blocks.select("token", F.col("blk").alias(x), F.col("least").alias(f"{x}_least"), F.col("most").alias(f"{x}_most")) for x in "ij")
-    both = i.join(j, "token").filter((F.col("i") <= F.col("j")) & (percent * F.col("j_least") <= 100 * F.col("i_most"))).select("token", "i", "j")
-    sides = both.select("token", F.col("i").alias("blk"), "i", "j").union(both.filter("i < j").select("token", F.col("j").alias("blk"), "i", "j"))
-    rows = across.join(sides, ["token", "blk"]).join(held.select("node", "point"), "node").select("token", "i", "j", "n", "root", "node", "blk", "point")
-    rows = rows.repartition("token", "i", "j").sortWithinPartitions("token", "i", "j", "n", "node")
-    pairs, _ = common.stored(rows.mapInArrow(_survivors(percent), "a long, b long").distinct(), "pairs")
+    often = close.groupBy("node", "lead").agg(F.sum("weight").alias("weight")).groupBy("node").agg(F.max(F.struct("weight", "lead")).alias("x"))
+    links, _ = common.stored(verified(often.select(F.col("x.lead").alias("a"), F.col("node").alias("b")), texts, words, percent), "links")
+    root, _ = common.stored(components(links), "root")
     common.release(spark)
-    second = verified(pairs, texts, words, percent)
-    links, _ = common.stored(first.union(second), "all_links")
-    root = components(links)
-    common.drop(spark, root_at)
+    for forest in (True, False):
+        rows = _across(met, root, held, percent)
+        pairs, pairs_at = common.stored(rows.mapInArrow(_survivors(percent, forest), "a long, b long").distinct(), "pairs")
+        common.release(spark)
+        found = verified(pairs, texts, words, percent)
+        links, _ = common.stored(links.union(found), "links")
+        root, _ = common.stored(components(links), "root")
+        common.drop(spark, pairs_at)
+        common.release(spark)
 
     out = points.filter("node IS NOT NULL").select("doc_id", "fp", "node", "n").join(root, "node", "left")
     out = out.withColumn("root", F.coalesce("root", "node"))
@@ -303,10 +360,9 @@ def first_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -
     found, _ = common.stored(found, "groups")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "fp")).alias("x")
     keep = found.filter("n_shingles > 0").groupBy("root").agg(first).select("x.fp", F.lit(True).alias("one"))
-    keep = keep.union(found.filter("n_shingles = 0").select("fp", F.lit(False)).distinct()).withColumnRenamed("fp", "_fp")
-    d = docs.withColumn("_key", F.xxhash64(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)), F.coalesce("text", F.lit(""))))
-    d = d.join(keep, d["_key"] == keep["_fp"]).withColumn("_n", F.row_number().over(Window.partitionBy("_key").orderBy("doc_id")))
-    return d.filter("_n = 1 OR NOT one").select(*docs.columns)
+    keep = keep.union(found.filter("n_shingles = 0").select("fp", F.lit(False)).distinct())
+    d = common.rowed(docs).join(keep, "fp").withColumn("again", F.row_number().over(Window.partitionBy("fp").orderBy("doc_id")))
+    return d.filter("again = 1 OR NOT one").select("row.*")
 
 
 def op4(spark, sf_dir: str) -> DataFrame:
