@@ -256,7 +256,7 @@ def _scorer(shared):
                 in_head, other = at >= 0, own == OTHER
                 value = np.where(in_head, log_count[at], 0.0) if len(log_count) else np.zeros(len(at))
                 known = in_head & (counts[at] > 0) if len(counts) else in_head
-                sums = lambda x, k=len(n), t=text: np.bincount(t, x, k)
+                sums = lambda x, k=len(n), t=text: np.bincount(t, x, k).astype(np.float64)
                 cols.append((n, sums(value), sums(known), sums(np.where(other, value, 0.0)), sums(other)))
                 tokens = np.full(len(w) + len(n), END, np.int32)
                 tokens[np.arange(len(w)) + text] = own
