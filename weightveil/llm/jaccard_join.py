@@ -286,20 +286,20 @@ def verified(pairs: DataFrame, texts: DataFrame, words: int = WORDS, percent: in
     return rows.mapInArrow(_verifier(words, percent), "a long, b long, n_common long")
 
 
-def _across(met: DataFrame, root: DataFrame, held: DataFrame, percent: int) -> DataFrame:
+def _across(met: DataFrame, root: DataFrame, held: DataFrame, percent: int) -> tuple[DataFrame, str]:
     """Members of the buckets that hold several groups, dealt to tasks and sorted for _survivors: blocks of at
-    most BLOCK members by size, and each pair of blocks whose sizes can match."""
+    most BLOCK members by size, and each pair of blocks whose sizes can match. And the table to drop afterwards."""
     whole = Window.partitionBy("token")
     across = met.select("token", "node", "n").join(root, "node", "left").withColumn("root", F.coalesce("root", "node"))
     across = across.withColumns({"low": F.min("root").over(whole), "high": F.max("root").over(whole)}).filter("low != high")
     across = across.select("token", "node", "n", "root", ((F.row_number().over(whole.orderBy("n", "node")) - 1) / BLOCK).cast("int").alias("blk"))
-    across, _ = common.stored(across, "across")
+    across, across_at = common.stored(across, "across")
     blocks = across.groupBy("token", "blk").agg(F.min("n").alias("least"), F.max("n").alias("most"))
     i, j = (blocks.select("token", F.col("blk").alias(x), F.col("least").alias(f"{x}_least"), F.col("most").alias(f"{x}_most")) for x in "ij")
     both = i.join(j, "token").filter((F.col("i") <= F.col("j")) & (percent * F.col("j_least") <= 100 * F.col("i_most"))).select("token", "i", "j")
     sides = both.select("token", F.col("i").alias("blk"), "i", "j").union(both.filter("i < j").select("token", F.col("j").alias("blk"), "i", "j"))
     rows = across.join(sides, ["token", "blk"]).join(held.select("node", "point"), "node").select("token", "i", "j", "n", "root", "node", "blk", "point")
-    return rows.repartition("token", "i", "j").sortWithinPartitions("token", "i", "j", "root", "n", "node")
+    return rows.repartition("token", "i", "j").sortWithinPartitions("token", "i", "j", "root", "n", "node"), across_at
 
 
 def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
@@ -325,7 +325,7 @@ def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple
     common.drop(spark, met_at)
     common.release(spark)
 
-    held = points.filter("node IS NOT NULL").join(met.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min(F.struct("fp", "doc_id")).alias("r"), F.first("point").alias("point"))
+    held = points.filter("node IS NOT NULL").groupBy("node").agg(F.min(F.struct("fp", "doc_id")).alias("r"), F.min("point").alias("point")).join(met.select("node").distinct(), "node", "left_semi")
     held, _ = common.stored(held.select("node", "r.doc_id", "r.fp", "point"), "held")
     texts = d.join(held.select("node", "fp", F.coalesce("doc_id", F.lit(-1)).alias("id")), "fp").filter(F.coalesce("doc_id", F.lit(-1)) == F.col("id"))
     texts, _ = common.stored(texts.select("node", "text").dropDuplicates(["node"]), "texts")
@@ -337,19 +337,22 @@ def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple
     root, _ = common.stored(components(links), "root")
     common.release(spark)
     for forest in (True, False):
-        rows = _across(met, root, held, percent)
+        rows, across_at = _across(met, root, held, percent)
         pairs, pairs_at = common.stored(rows.mapInArrow(_survivors(percent, forest), "a long, b long").distinct(), "pairs")
         common.release(spark)
         found = verified(pairs, texts, words, percent)
         links, _ = common.stored(links.union(found), "links")
         root, _ = common.stored(components(links), "root")
-        common.drop(spark, pairs_at)
+        common.drop(spark, pairs_at, across_at)
         common.release(spark)
 
-    out = points.filter("node IS NOT NULL").select("doc_id", "fp", "node", "n").join(root, "node", "left")
-    out = out.withColumn("root", F.coalesce("root", "node"))
-    least = out.filter("n > 0").groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    out = out.join(least, "root", "left").select("doc_id", "fp", "root", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    # By node first, so that copies of one text are one row until the last join.
+    named = points.filter("n > 0").groupBy("node").agg(F.min("doc_id").alias("least")).join(root, "node", "left").select("node", F.coalesce("root", "node").alias("root"), "least")
+    least = named.groupBy("root").agg(F.min("least").alias("component_id"))
+    named = named.select("node", "root").join(least, "root").select("node", "root", "component_id")
+    named, _ = common.stored(named, "named")
+    out = points.filter("node IS NOT NULL").select("doc_id", "fp", "node", "n").join(named, "node", "left")
+    out = out.select("doc_id", "fp", F.coalesce("root", "node").alias("root"), F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
     return out, links
 
 
