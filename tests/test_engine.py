@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 from reference import heap_trace, kruskal
 
 from weightveil import assign, baselines, extract, graph, io, lp, measures, models, order, sssp, trace, verify, weights
+from weightveil.models.linear import undirected_ties
 
 
 def frame(spark, arcs):
@@ -151,7 +152,7 @@ def test_undirected_release(spark):
     old, new = (graph.both_ways(x).select("src", "dst", "w") for x in (pairs, anon))
     r = verify.search_report(old, new).first()
     assert (r.wrong_parents, r.wrong_ranks) == (0, 0)
-    ties = models.linear.__globals__["undirected_ties"](searched(old)[1], pairs)
+    ties = undirected_ties(searched(old)[1], pairs)
     values = models.linear(old).label_values(old)
     at = lambda c: values.select(F.col("label").alias(c), F.col("t").alias(f"{c}_t"))
     for c in ("there_label", "back_label", "there_base", "back_base"):

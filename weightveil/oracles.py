@@ -174,6 +174,16 @@ def made(names: tuple[str, ...]) -> dict[str, str]:
         "anon_knn_user": _sql(base["user"] + LISTS, f"SELECT src, dst, CAST(CASE WHEN place <= 5 THEN t ELSE max(t) OVER (PARTITION BY src) + 1 + {SLACK} END AS BIGINT) AS w_anon FROM (SELECT *, sum(CASE WHEN place <= 5 THEN {GAP.format(rk='(src + place)')} ELSE 0 END) OVER (PARTITION BY src ORDER BY place) AS t FROM listed)"),
         "vecnn_graph_k8": "WITH e AS (SELECT vec_id, embedding AS x FROM embeddings WHERE embedding IS NOT NULL), d AS (SELECT a.vec_id AS src, b.vec_id AS dst, CAST(floor(sqrt(list_sum(list_transform(list_zip(a.x, b.x), lambda p: (p[1]::DOUBLE - p[2]::DOUBLE) * (p[1]::DOUBLE - p[2]::DOUBLE)))) * 10000 + 0.5) AS BIGINT) AS w FROM e a JOIN e b ON a.vec_id <> b.vec_id) SELECT * FROM d QUALIFY row_number() OVER (PARTITION BY src ORDER BY w, dst) <= 8",
         "page_link_summary": "WITH l AS (SELECT DISTINCT src, dst FROM (SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS src, unnest(regexp_extract_all(html, 'href=[\"'']([^\"'']+)[\"'']', 1)) AS dst FROM pages) WHERE src <> '' AND src <> dst) SELECT count(*) AS n_arcs, count(DISTINCT src) AS n_hosts, count(DISTINCT dst) AS n_targets, (SELECT count(*) FROM (SELECT src FROM l UNION SELECT dst FROM l)) AS n_names FROM l",
+        "weights_carried_user": "SELECT p AS src, user_id AS dst, greatest(max(CAST(json_extract_string(props, '$.k') AS BIGINT)), 1) AS w FROM (SELECT user_id, props, lag(user_id) OVER (ORDER BY ts, event_id) AS p FROM events) WHERE p <> user_id GROUP BY ALL",
+        "sql_linear_counts_user": _sql(rows["user"], "SELECT coalesce(category, 'any') AS category, coalesce(CAST(vacuous AS VARCHAR), 'any') AS vacuous, n_rows FROM (SELECT category, vacuous, count(*) AS n_rows FROM trace GROUP BY GROUPING SETS ((category, vacuous), (category), ()))"),
+        "sql_hops_nation": _sql(base["nation"], "SELECT v, min(h) AS hops FROM hop WHERE v IN (SELECT v FROM inside) GROUP BY v"),
+        "cube_counts_user": _sql(rows["user"], "SELECT coalesce(category, 'any') AS category, coalesce(CAST(vacuous AS VARCHAR), 'any') AS vacuous, n_rows FROM (SELECT category, vacuous, count(*) AS n_rows FROM rows GROUP BY CUBE (category, vacuous))"),
+        "pivot_counts_user": _sql(rows["user"], 'SELECT vacuous, nullif(count(*) FILTER (category = \'I\'), 0) AS "I", nullif(count(*) FILTER (category = \'II\'), 0) AS "II", nullif(count(*) FILTER (category = \'III\'), 0) AS "III" FROM rows GROUP BY vacuous'),
+        "degrees_part": _sql(weighted("part"), "SELECT degree, n_vertices, share_below, CAST(floor(share_below * 4) AS BIGINT) + 1 AS quarter FROM (SELECT degree, n_vertices, round(coalesce(sum(n_vertices) OVER (ORDER BY degree ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) / sum(n_vertices) OVER (), 6) AS share_below FROM (SELECT degree, count(*) AS n_vertices FROM (SELECT src, count(*) AS degree FROM whole GROUP BY src) GROUP BY degree))"),
+        "hubs_part": _sql(weighted("part"), "SELECT dst AS v, count(*) AS in_degree FROM whole GROUP BY dst ORDER BY in_degree DESC, v LIMIT 20"),
+        "tree_overlap_user": f"WITH x AS ({_sql(user, 'SELECT parent, v FROM tree WHERE parent IS NOT NULL')}), y AS ({_sql(weighted('user', 'exponential') + ball() + searched(), 'SELECT parent, v FROM tree WHERE parent IS NOT NULL')}) SELECT (SELECT count(*) FROM (SELECT * FROM x INTERSECT SELECT * FROM y)) AS in_both, (SELECT count(*) FROM (SELECT * FROM x EXCEPT ALL SELECT * FROM y)) AS in_first, (SELECT count(*) FROM (SELECT * FROM x UNION SELECT * FROM y)) AS in_either",
+        "close_costs_user": _sql(user, "SELECT a.v AS a, b.v AS b, b.d - a.d AS apart FROM ord a JOIN ord b ON a.rk < b.rk AND b.d - a.d <= 100"),
+        "as_of_events": "SELECT p.user_id AS key, p.event_id AS id, v.value FROM events p ASOF LEFT JOIN (SELECT user_id, ts, max(value) AS value FROM events WHERE event_type = 'view' GROUP BY ALL) v ON p.user_id = v.user_id AND p.ts >= v.ts WHERE p.event_type = 'purchase'",
         "window_arcs_user": "SELECT time_bucket(INTERVAL 1 hour, ts) AS opens, user_id AS src, event_type AS kind, count(*) AS n FROM events GROUP BY ALL",
     }
     return out

@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import assign, baselines, extract, graph, graphs, measures, models, oracles, sssp, streaming, trace, verify, weights
+from . import assign, baselines, extract, graph, graphs, measures, models, oracles, reports, sql, sssp, streaming, trace, verify, weights
 from .lp import Bounds, Objective, solve
 from .models.knn import lists
 from .storage import stored
@@ -159,6 +159,26 @@ def _knn_kept(spark, sf_dir):
     return spark.range(1).select(*(F.lit(n).cast("long").alias(c) for n, c in zip(wrong, ("lists_differ", "sets_differ"), strict=True)))
 
 
+def _named(counts: DataFrame) -> DataFrame:
+    """Subtotals under the name any."""
+    return counts.select(*(F.coalesce(F.col(c).cast("string"), F.lit("any")).alias(c) for c in ("category", "vacuous")), "n_rows")
+
+
+def _as_of(spark, sf_dir):
+    """Each purchase with the value of the user's latest view."""
+    ev = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("user_id").alias("key"), F.col("ts").alias("at"), F.col("event_id").alias("id"), "value", "event_type")
+    return reports.as_of(ev.filter("event_type = 'purchase'"), ev.filter("event_type = 'view'"))
+
+
+def _carried_weights(spark, sf_dir):
+    """Weights that events carry in their properties, on user successions: the mean of k, 1 at least."""
+    from . import order
+
+    ev = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "user_id", "ts", F.get_json_object("props", "$.k").cast("long").alias("k"))
+    arcs = order.global_lag(ev, ["ts", "event_id"], ["user_id"]).filter("prev_user_id != user_id")
+    return weights.from_column(arcs.select(F.col("prev_user_id").alias("src"), F.col("user_id").alias("dst"), "k"), "k", "max")
+
+
 def _links(spark, sf_dir):
     coded, names = graph.encode_vertices(graphs.page_links(spark, sf_dir), "src", "dst")
     n = names.agg(F.count("*").alias("n_names"))
@@ -240,6 +260,16 @@ QUERIES |= {
     "anon_knn_user": lambda spark, d: assign.neighbours(substrate(spark, d, "user").edges, 5),
     "verify_knn_user": _knn_kept,
     "vecnn_graph_k8": graphs.vector_nn,
+    "weights_carried_user": _carried_weights,
+    "sql_linear_counts_user": lambda spark, d: _named(sql.linear_counts(spark, (s := substrate(spark, d, "user")).edges, s.order)),
+    "sql_hops_nation": lambda spark, d: sql.hops(spark, substrate(spark, d, "nation").edges, 3),
+    "cube_counts_user": lambda spark, d: _named(_linear(substrate(spark, d, "user")).cube("category", "vacuous").agg(F.count("*").alias("n_rows"))),
+    "pivot_counts_user": lambda spark, d: _linear(substrate(spark, d, "user")).groupBy("vacuous").pivot("category", ["I", "II", "III"]).count(),
+    "degrees_part": lambda spark, d: reports.degrees(whole(spark, d, "part")),
+    "hubs_part": lambda spark, d: reports.hubs(whole(spark, d, "part")),
+    "tree_overlap_user": lambda spark, d: reports.tree_overlap(substrate(spark, d, "user").tree, substrate(spark, d, "user", "exponential").tree),
+    "close_costs_user": lambda spark, d: reports.close_costs(substrate(spark, d, "user").order, 100),
+    "as_of_events": _as_of,
     "page_link_summary": _links,
     "window_arcs_user": lambda spark, d: streaming.window_edges(spark.read.parquet(f"{d}/events.parquet"), "1 hour"),
 }
