@@ -145,8 +145,10 @@ def removed(docs: DataFrame, length: int = LENGTH, period: int = PERIOD, cover:
     near = _repeated(anchors, ["k0"]).groupBy("owner", F.col("place").bitwiseAND(F.lit((1 << KEY_BITS) - 1)).alias("bits")).agg(F.collect_set(F.shiftright("place", KEY_BITS).cast("int")).alias("places"))
     near, near_at = common.stored(near, "anchors")
     common.release(spark)
-    copies = d.groupBy("owner", "bits").agg(F.count("*").alias("copies"))
-    held = d.select("owner", "bits", "text").join(near, ["owner", "bits"]).dropDuplicates(["owner", "bits"]).join(copies, ["owner", "bits"])
+    # One row stands for all that have its text, however many; only such rows' texts are shuffled.
+    one = d.groupBy("owner", "bits").agg(F.count("*").alias("copies"), F.min(F.struct("fp", F.coalesce("doc_id", F.lit(-1)).alias("id"))).alias("x"))
+    one = near.join(one, ["owner", "bits"]).select("x.fp", "x.id", "places", "copies")
+    held = d.join(one, "fp").filter(F.coalesce("doc_id", F.lit(-1)) == F.col("id")).select("owner", "bits", "text", "places", "copies", "fp").dropDuplicates(["fp"]).drop("fp")
     held, _ = common.stored(held.withColumn("row", F.monotonically_increasing_id()), "held")  # written, so it stays
     common.drop(spark, near_at)
     common.release(spark)
