@@ -71,10 +71,17 @@ class Voters:
     """Latent vectors and labels of a sample, and the map of features into their space."""
 
     def __init__(self, texts: list[bytes], labels: np.ndarray, dims: int = DIMS, neighbours: int = NEIGHBOURS):
+        # Filled and scaled in place: the driver holds this one table and a slice of text at a time.
+        x = np.zeros((len(texts), 2 * BUCKETS + 2 * STEPS), np.float32)
         offs = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
-        x = features(np.frombuffer(b"".join(texts), np.uint8), offs)
-        self.weight = (np.log((1 + len(x)) / (1 + (x[:, : 2 * BUCKETS] > 0).sum(0))) + 0.1).astype(np.float32)
-        x = self._weighted(x)
+        for low, high in common.slices(offs, 1 << 19):
+            for a in range(low, high, 128):
+                b = min(a + 128, high)
+                x[a:b] = features(np.frombuffer(b"".join(texts[a:b]), np.uint8), offs[a : b + 1] - offs[a])
+        seen = np.array([np.count_nonzero(x[:, k]) for k in range(2 * BUCKETS)])
+        self.weight = (np.log((1 + len(x)) / (1 + seen)) + 0.1).astype(np.float32)
+        for a in range(0, len(x), 256):
+            x[a : a + 256] = self._weighted(x[a : a + 256])
         self.map = self._latent(x, min(dims, len(x)))
         self.vectors = _scaled(x @ self.map).astype(np.float32)
         self.labels, self.neighbours = labels.astype(np.float32), min(neighbours, len(x))
