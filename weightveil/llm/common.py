@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text that a numpy step looks at together; a longer text is a step of its own.
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = (1 << 20) - 64
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
