@@ -118,3 +118,12 @@ def test_probabilities_sum_to_one():
     assert abs(p.sum() - 1) < 1e-4
 
 
+
+def test_recurrent_model_learns_from_all_training_documents(spark):
+    """Two languages of fixed word order, and a start from one text: both are learnt, whichever it is in."""
+    say = lambda lang, k: " ".join(f"{lang}{(k * 7 + j) % 40}" for j in range(300 + k % 97))
+    made = [(2 * k + side, say(lang, k)) for k in range(600) for side, lang in enumerate("ab")]
+    out = recurrent_lm.scored(spark.createDataFrame(made, "doc_id long, text string"), sample_docs=1).filter("held_out").collect()
+    for side in (0, 1):
+        mine = [r for r in out if r.doc_id % 2 == side]
+        assert len(mine) > 10 and sum(r.score for r in mine) > 0.8 * sum(r.base_score for r in mine)

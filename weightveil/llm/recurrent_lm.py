@@ -2,12 +2,15 @@
 
 The model predicts words of a closed vocabulary, an end mark and an "other" mark, with a softmax factored
 into classes; an other word then costs its share of the corpus counts outside the vocabulary, so the
-probabilities of all words, one unseen word included, sum to one. It is trained in numpy on at most
-SAMPLE_DOCS training documents (those with the smallest hash of id and text) by back-propagation through windows of
-WINDOW tokens, the state carried from window to window; scoring carries it through the whole document.
+probabilities of all words, one unseen word included, sum to one. It is trained in numpy by back-propagation
+through windows of WINDOW tokens, the state carried from window to window; scoring carries it through the whole document.
 
-Corpus counts cover every token of every training document. Words that are frequent in the sample (at most HEAD of them) are
-counted inside each task and broadcast; all others meet their counts in a shuffle, one row for each
+Every training text teaches, equal texts once. SAMPLE_DOCS of them (those with the smallest hash) only give the common start. From it
+each shard of about SHARD_BYTES of text, dealt by the text's hash, takes its own steps in one pass over its texts, and the shards' parameters are
+averaged, weighted by tokens; so the number of shards, not the work of one, grows with the input.
+
+Corpus counts cover every token of every training document, and the vocabulary is the most frequent words of all. The HEAD most
+frequent words are counted inside each task and broadcast; all others meet their counts in a shuffle, one row for each
 document and word.
 
 Training documents are those whose crc32(doc_id) mod 10 is not 0 (null ids: all). Defined cases: null, empty and
@@ -18,6 +21,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -27,6 +31,10 @@ from .wordspans import LOWER, NON_SPACE, Words, signed
 SAMPLE_DOCS, HEAD = 400, 1 << 16
 CLASSES, MEMBERS, HIDDEN = 32, 32, 24
 WINDOW, BATCH, EPOCHS, RATE = 24, 64, 3, 0.01
+#: Text of a shard, its documents a step, tokens that are ordered by length together, and its rate.
+SHARD_BYTES, SHARD_BATCH, SHARD_TOKENS, SHARD_RATE = 1 << 24, 256, 1 << 20, 0.003
+#: Words that a task counts before it hands them on.
+TALLY = 1 << 19
 END, OTHER = 0, 1
 ID_BITS = 28
 
@@ -119,13 +127,29 @@ class Recurrent:
             grads["u"] += h.T @ dg
             dh = dh * z + dg @ self.p["u"].T
 
-    def train(self, docs: list[np.ndarray], epochs: int = EPOCHS, rate: float = RATE) -> list[float]:
-        """Adam over windows of documents of like length; returns the mean loss of each epoch."""
+    def copy(self) -> Recurrent:
+        other = object.__new__(Recurrent)
+        other.hidden, other.p = self.hidden, {k: v.copy() for k, v in self.p.items()}
+        return other
+
+    def packed(self) -> np.ndarray:
+        return np.concatenate([self.p[k].ravel() for k in sorted(self.p)]).astype(np.float64)
+
+    def unpack(self, flat: np.ndarray) -> None:
+        at = 0
+        for k in sorted(self.p):
+            size = self.p[k].size
+            self.p[k] = flat[at : at + size].reshape(self.p[k].shape).astype(np.float32)
+            at += size
+
+    def train(self, docs: list[np.ndarray], epochs: int = EPOCHS, rate: float = RATE, batch: int = BATCH, moments: dict | None = None) -> list[float]:
+        """Adam over windows of documents of like length; returns the mean loss of each epoch. moments carries
+        Adam's state from call to call."""
         docs = sorted(docs, key=len)
-        groups = [docs[a : a + BATCH] for a in range(0, len(docs), BATCH)]
-        mean = {k: np.zeros_like(v) for k, v in self.p.items()}
-        square = {k: np.zeros_like(v) for k, v in self.p.items()}
-        rng, t, losses = np.random.default_rng(5), 0, []
+        groups = [docs[a : a + batch] for a in range(0, len(docs), batch)]
+        moments = {} if moments is None else moments
+        mean, square = (moments.setdefault(m, {k: np.zeros_like(v) for k, v in self.p.items()}) for m in ("mean", "square"))
+        rng, t, losses = np.random.default_rng(5), moments.get("t", 0), []
         for _ in range(epochs):
             loss, seen = 0.0, 0
             for k in rng.permutation(len(groups)):
@@ -157,6 +181,7 @@ class Recurrent:
                         square[n] += 0.001 * (g * g - square[n])
                         self.p[n] -= (rate * (mean[n] / (1 - 0.9**t)) / (np.sqrt(square[n] / (1 - 0.999**t)) + 1e-8)).astype(np.float32)
             losses.append(loss / max(seen, 1))
+        moments["t"] = t
         return losses
 
     def score(self, ids: np.ndarray, first: np.ndarray) -> np.ndarray:
@@ -189,18 +214,18 @@ class Recurrent:
 class Lexicon:
     """Hashes of the head words, sorted; ids: the model's id of each (OTHER where it has none)."""
 
-    def __init__(self, texts: list[str]):
-        data = [t.encode() for t in texts]
-        offs = np.concatenate([[0], np.cumsum([len(d) for d in data])]).astype(np.int64)
-        w = Words(np.frombuffer(b"".join(data), np.uint8), offs, NON_SPACE, LOWER)
-        words, counts = np.unique(w.hash, return_counts=True)
-        top = np.lexsort((words, -counts))[:HEAD]
-        self.hashes = np.sort(words[top])
+    def __init__(self, words: np.ndarray):
+        """words: hashes, the most frequent first."""
+        self.hashes = np.sort(words)
         known = CLASSES * MEMBERS - 2
         self.ids = np.full(len(self.hashes), OTHER, np.int32)
-        self.ids[np.searchsorted(self.hashes, words[top[:known]])] = np.arange(2, 2 + len(top[:known]))
-        self.docs = [np.append(self.lookup(w.hash[a:b])[1], END) for a, b in zip(w.first[:-1], w.first[1:], strict=True)]
-        self.counts = np.bincount(np.concatenate([*self.docs, np.zeros(0, np.int64)]).astype(np.int64), minlength=CLASSES * MEMBERS)
+        self.ids[np.searchsorted(self.hashes, words[:known])] = np.arange(2, 2 + len(words[:known]))
+
+    def docs(self, buf: np.ndarray, offs: np.ndarray) -> list[np.ndarray]:
+        """The model's ids of each text, its end mark included."""
+        w = Words(buf, offs, NON_SPACE, LOWER)
+        ids = self.lookup(w.hash)[1]
+        return [np.append(ids[a:b], END) for a, b in zip(w.first[:-1], w.first[1:], strict=True)]
 
     def lookup(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Index among the head words (-1: none) and the model's id of each."""
@@ -211,6 +236,102 @@ class Lexicon:
         return at, np.where(at >= 0, self.ids[at], OTHER)
 
 
+def _tallies(it):
+    """Rows word, n: counts of all words, summed while they are few enough to hold."""
+    words, counts, held = [], [], 0
+
+    def summed():
+        w, at = np.unique(np.concatenate([*words, np.zeros(0, np.uint64)]), return_inverse=True)
+        return w, np.bincount(at, np.concatenate([*counts, np.zeros(0, np.int64)]), len(w)).astype(np.int64)
+
+    def batch(w, n):
+        return pa.RecordBatch.from_arrays([pa.array(signed(w)), pa.array(n)], names=["word", "n"])
+
+    for _, buf, offs in common.batches(it):
+        w, n = np.unique(Words(buf, offs, NON_SPACE, LOWER).hash, return_counts=True)
+        words.append(w)
+        counts.append(n)
+        held += len(w)
+        if held > TALLY:
+            w, n = summed()
+            words, counts, held = [w], [n], len(w)
+            if held > TALLY // 2:
+                yield batch(w, n)
+                words, counts, held = [], [], 0
+    yield batch(*summed())
+
+
+def _once(it):
+    """Rows h, text without those whose h this task has seen, as far as it can remember."""
+    seen = set()
+    for batch in it:
+        new = []
+        for h in batch.column("h").to_pylist():
+            new.append(h not in seen)
+            if len(seen) < 1 << 18:
+                seen.add(h)
+        yield batch.filter(pa.array(new, pa.bool_()))
+
+
+PARTS = "part int, tokens long, params binary"
+
+
+def _learner(shared):
+    """One row of a shard's parameters times its tokens. Rows h, text come sorted by h; equal ones teach once."""
+
+    def run(it):
+        lexicon, model = shared.value
+        model = model.copy()  # the broadcast one serves other tasks of this process
+        last, docs, held, tokens, moments = None, [], 0, 0, {}
+        for batch in it:
+            if not batch.num_rows:
+                continue
+            h = batch.column("h").to_numpy()
+            new = np.concatenate([[last is None or h[0] != last], h[1:] != h[:-1]])
+            last = h[-1]
+            for _, buf, offs in common.batches([batch.filter(pa.array(new))]):
+                more = lexicon.docs(buf, offs)
+                docs += more
+                held += sum(map(len, more))
+                if held > SHARD_TOKENS:
+                    model.train(docs, 1, SHARD_RATE, SHARD_BATCH, moments)
+                    docs, held, tokens = [], 0, tokens + held
+        if docs:
+            model.train(docs, 1, SHARD_RATE, SHARD_BATCH, moments)
+            tokens += held
+        if tokens:
+            part = TaskContext.get().partitionId()
+            yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([tokens], pa.int64()), pa.array([(model.packed() * tokens).tobytes()], pa.binary())], names=["part", "tokens", "params"])
+
+    return run
+
+
+def _summed(it):
+    part, tokens, params = None, 0, 0.0
+    for batch in it:
+        for p, t, x in zip(*(batch.column(c) for c in ("part", "tokens", "params")), strict=True):
+            part = p.as_py() if part is None else part
+            tokens, params = tokens + t.as_py(), params + np.frombuffer(x.as_buffer())
+    if tokens:
+        yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([tokens], pa.int64()), pa.array([params.tobytes()], pa.binary())], names=["part", "tokens", "params"])
+
+
+def learnt(texts: DataFrame, lexicon: Lexicon, model: Recurrent, n_bytes: int) -> Recurrent:
+    """The model after a pass over all texts (h, text), each h once."""
+    spark = texts.sparkSession
+    shards = max(1, -(-n_bytes // SHARD_BYTES))
+    dealt = texts.mapInArrow(_once, "h long, text string").repartition(shards, "h").sortWithinPartitions("h")
+    parts, path = common.stored(dealt.mapInArrow(_learner(spark.sparkContext.broadcast((lexicon, model))), PARTS), "model")
+    common.release(spark)
+    rows = parts.repartition(8, "part").sortWithinPartitions("part").mapInArrow(_summed, PARTS).collect()  # 8 at most
+    common.drop(spark, path)
+    out = model.copy()
+    if rows:
+        rows.sort(key=lambda r: r.part)
+        out.unpack(sum(np.frombuffer(r.params) for r in rows) / sum(r.tokens for r in rows))
+    return out
+
+
 def _counter(shared):
     """Rows word, fp, tag: a document's count of a word outside the head, or (fp null) a task's training
     count of a head word. tag: count, ID_BITS of the doc_id, one bit for training."""
@@ -277,13 +398,22 @@ def scored(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, epochs: int = EPOCHS
     common.ship(spark)
     bits = F.coalesce(F.col("doc_id"), F.lit(0)).bitwiseAND(F.lit((1 << ID_BITS) - 1)).cast("long").alias("bits")
     d = common.keyed(docs).withColumn("train", ~held_out())
-    # The sample holds whole texts: of its documents' keys first, then of those alone.
-    keys = d.filter("train").select("fp", "doc_id").distinct().orderBy("fp", "doc_id").limit(sample_docs)
-    texts = d.join(F.broadcast(keys.select("fp")), "fp").dropDuplicates(["fp"]).orderBy("fp").select("text").collect()
-    lexicon = Lexicon([r.text for r in texts])
-    model = Recurrent(lexicon.counts)
-    model.train(lexicon.docs, epochs)
-    lexicon.docs = []
+    texts = d.filter("train").select(F.xxhash64("text").alias("h"), "text")
+    sizes = d.filter("train").agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("bytes")).first()
+    ends = sizes.n
+    tallies, tallies_at = common.stored(texts.select("text").mapInArrow(_tallies, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")), "tallies")
+    common.release(spark)
+    n_words = tallies.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    top = tallies.orderBy(F.desc("n"), "word").limit(HEAD).collect()
+    common.drop(spark, tallies_at)
+    lexicon = Lexicon(np.array([r.word for r in top], np.int64).view(np.uint64))
+    inside = [r.n for r in top[: CLASSES * MEMBERS - 2]]
+    # The common start is learnt from whole texts: of their hashes first, then of those alone.
+    keys = texts.select("h").distinct().orderBy("h").limit(sample_docs)
+    first = [r.text.encode() for r in texts.join(F.broadcast(keys), "h").dropDuplicates(["h"]).orderBy("h").select("text").collect()]
+    model = Recurrent(np.array([ends, n_words - sum(inside), *inside]))
+    model.train(lexicon.docs(np.frombuffer(b"".join(first), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in first])]).astype(np.int64)), epochs)
+    model = learnt(texts, lexicon, model, sizes.bytes)
 
     words = d.select("doc_id", "fp", "text", "train").mapInArrow(_counter(spark.sparkContext.broadcast(lexicon)), "word long, fp long, tag long")
     n, train = F.shiftright("tag", ID_BITS + 1), F.col("tag").bitwiseAND(F.lit(1)) == 1
@@ -296,7 +426,6 @@ def scored(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, epochs: int = EPOCHS
     tail, _ = common.stored(tail, "words")
     common.release(spark)
     total = tail.agg(F.coalesce(F.sum("n_train"), F.lit(0)).alias("n"), F.coalesce(F.sum("n_types"), F.lit(0)).alias("v")).first()
-    ends = d.filter("train").count()
     n_all, n_types = total.n + ends, total.v + (ends > 0)
     counts = np.zeros(len(lexicon.hashes), np.int64)
     for r in tail.filter("fp IS NULL").select("head", "c").collect():  # at most HEAD rows
@@ -307,7 +436,7 @@ def scored(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, epochs: int = EPOCHS
     shared = spark.sparkContext.broadcast((lexicon, model, counts))
     out = d.select("doc_id", "fp", "text").mapInArrow(_scorer(shared), SCORED).withColumn("bits", bits)
     # Equal rows' counts are summed over all of them; each has its share.
-    again = out.groupBy("fp", "bits").agg(F.count("*").alias("copies"))
+    again = d.select("fp", bits).groupBy("fp", "bits").agg(F.count("*").alias("copies"))
     tail = tail.filter("fp IS NOT NULL").join(again, ["fp", "bits"]).select("fp", "bits", (F.col("tail_log") / F.col("copies")).alias("tail_log"), (F.col("tail_known") / F.col("copies")).cast("long").alias("tail_known"))
     out = out.join(tail, ["fp", "bits"], "left").fillna(0, ["tail_log", "tail_known"])
     tokens = F.col("n_words") + 1
