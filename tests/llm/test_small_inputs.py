@@ -218,6 +218,14 @@ def test_quality(spark, docs, empty):
     assert quality_votes.keep_good(docs, labels).columns == docs.columns
 
 
+def test_quality_shares_do_not_depend_on_the_cap(spark):
+    made = [(k, " ".join(f"{'bad' if k % 5 == 0 else 'good'}{k * j % 31}" for j in range(9))) for k in range(600)]
+    docs = spark.createDataFrame([*made, (1000, "")], "doc_id long, text string")
+    labels = spark.createDataFrame([(k, int(k % 5 != 0)) for k, _ in made], "doc_id long, quality int")
+    all_of_them, capped = (quality_votes.scored(docs, labels, most).filter("doc_id = 1000").first() for most in (3000, 120))
+    assert abs(all_of_them.score - capped.score) < 0.1 and all_of_them.predicted == capped.predicted == 1
+
+
 def test_language_model(docs, empty):
     got = recurrent_lm.scored(docs, epochs=1).collect()
     tokens = [[*words(t, fold=True), None] for _, t, _ in ROWS]

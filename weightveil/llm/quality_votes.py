@@ -7,8 +7,9 @@ latent space; sample vectors and labels go to the executors (at most MAX_LABELLE
 the size is fixed), and every document gets exact cosines with all of them, in blocks. Its NEIGHBOURS nearest
 vote for their labels, each with its similarity raised to POWER.
 
-The sample is bounded: at most MAX_LABELLED / 2 rows of each label, those with the smallest hash of
-(doc_id, text), from rows whose crc32(doc_id) mod 4 is not 2. Labels, ids, languages and sources are no inputs of a score.
+The sample is bounded: at most MAX_LABELLED rows, those with the smallest hash of
+(doc_id, text), from rows whose crc32(doc_id) mod 4 is not 2. It is one draw over both labels, so that their shares, and
+with them scores at a fixed threshold, do not depend on the size of the table. Labels, ids, languages and sources are no inputs of a score.
 
 Defined cases: null and empty texts score as the empty text does (no neighbour is similar: the share
 of label 1 in the sample); rows without a label, or with one other than 0 and 1, teach nothing; doc_ids with
@@ -116,14 +117,10 @@ def held_out() -> F.Column:
 
 
 def sample(docs: DataFrame, labels: DataFrame, most: int = MAX_LABELLED) -> list:
-    """The labelled rows that teach: text and quality, at most most / 2 of each label."""
+    """The labelled rows that teach: text and quality, at most `most`, in the labels' own proportions."""
     d = common.keyed(docs).filter(~held_out())
     y = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality")).filter("quality IN (0, 1)").distinct()
-    rows = d.select("doc_id", "fp").join(y, "doc_id").distinct()
-    picked = None
-    for k in (0, 1):
-        part = rows.filter(F.col("quality") == k).orderBy("fp", "doc_id").limit(most // 2)
-        picked = part if picked is None else picked.union(part)
+    picked = d.select("doc_id", "fp").join(y, "doc_id").distinct().orderBy("fp", "doc_id", "quality").limit(most)
     picked = F.broadcast(picked)  # at most `most` rows of three numbers
     return d.join(picked, ["doc_id", "fp"]).select("text", "quality", "fp", "doc_id").dropDuplicates(["fp", "doc_id", "quality"]).orderBy("fp", "doc_id", "quality").collect()
 
