@@ -1,7 +1,7 @@
 import duckdb
 import pytest
 
-from weightveil import workloads
+from weightveil import graphs, workloads
 
 TABLES = "lineitem orders customer supplier events embeddings pages".split()
 QUICK = ["graph_summary_part", "ball_part_k2", "weights_pareto_user", "linear_rows_user", "linear_counts_user", "reduction_user", "reduced_rows_user", "anon_linear_user", "anon_strided_user", "baseline_noise_user", "mst_rows_user", "knn_rows_user_k5", "knn_set_rows_user_k5", "anon_knn_user", "vecnn_graph_k8", "page_link_summary", "window_arcs_user", "linear_counts_nation", "tree_paths_nation", "matrix_cells_nation"]
@@ -41,3 +41,11 @@ def test_plans_have_no_python_and_no_one_task_sorts(spark, sf_dir):
     for df in (workloads._linear(s), s.trace):
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert "Python" not in plan and "SinglePartition" not in plan
+
+
+def test_nearest_vectors_of_many_blocks(spark, sf_dir, monkeypatch):
+    """No number of vectors is refused, and blocks do not change the lists."""
+    whole = sorted(graphs.vector_nn(spark, sf_dir).collect())
+    monkeypatch.setattr(graphs, "MAX_VECTORS", 10, raising=False)
+    monkeypatch.setattr(graphs, "VECTORS", 100, raising=False)
+    assert whole and sorted(graphs.vector_nn(spark, sf_dir).collect()) == whole

@@ -50,21 +50,20 @@ def nation_flow(spark: SparkSession, sf_dir: str) -> DataFrame:
     return arcs.filter("src != dst").groupBy("src", "dst").agg(F.sum("cents").alias("cents"))
 
 
-#: Vectors that are compared with all others at once, each against each of their cells.
-MAX_VECTORS = 200_000
+#: Vectors of a block, about.
+VECTORS = 2000
 
 
 def vector_nn(spark: SparkSession, sf_dir: str, k: int = 8) -> DataFrame:
     """Each vector's k nearest by Euclidean distance, ties by id; w: rounded 10,000-fold distance.
 
-    Vectors meet in blocks: a block of queries and a block of the others make one task's product."""
+    Vectors meet in blocks: a block of queries and a block of the others make one task's product, and the k nearest of
+    each are merged. A task holds two blocks however many vectors there are; work and shuffle grow with their square."""
     emb = read_table(spark, sf_dir, "embeddings", ["vec_id", "embedding"]).filter("embedding IS NOT NULL")
     n = emb.count()
-    if n > MAX_VECTORS:
-        raise ValueError(f"{n} vectors: an exact all-pairs search is meant for {MAX_VECTORS} at most")
-    blocks = max(1, -(-n // 2000))
+    blocks = max(1, -(-n // VECTORS))
     b = emb.withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"))
-    all_b = F.array(*(F.lit(i) for i in range(blocks)))
+    all_b = F.sequence(F.lit(0), F.lit(blocks - 1))
     left = b.select(F.col("vec_id").alias("src"), F.col("embedding").alias("x"), F.col("b").alias("i"), F.explode(all_b).alias("j"))
     right = b.select(F.col("vec_id").alias("dst"), F.col("embedding").alias("y"), F.col("b").alias("j"), F.explode(all_b).alias("i"))
 
