@@ -84,18 +84,18 @@ def test_adpcm_blocks_equal_the_step_by_step_decoder():
 
 def test_recurrent_gradients():
     rng = np.random.default_rng(0)
-    m = recurrent_lm.Recurrent(rng.integers(1, 50, 1024), hidden=5)
+    size = recurrent_lm.CLASSES * recurrent_lm.MEMBERS
+    m = recurrent_lm.Recurrent(rng.integers(1, 50, size), hidden=5)
     m.p = {k: v.astype(np.float64) for k, v in m.p.items()}
-    ids = rng.integers(0, 1024, (5, 3))
+    ids, fresh = rng.integers(0, size, (5, 3)), np.ones((4, 1, 3))
+    fresh[2, 0, 1] = 0  # a document starts inside a lane
 
     def loss(grads=None):
-        h, kept, states = np.zeros((3, 5)), [], []
-        for t in range(4):
-            h = m.step(ids[t], h, kept)
-            states.append(h)
-        lp, dh = m.log_probs(np.concatenate(states), ids[1:].ravel(), grads)
+        kept = []
+        h, _ = m.forward(ids[:4], fresh, np.zeros((5, 3)), kept)
+        lp, dh = m.log_probs(h.reshape(5, -1), ids[1:].ravel(), grads, np.ones(12))
         if grads is not None:
-            m.backward(kept, list(dh.reshape(4, 3, 5)), grads)
+            m.backward(ids[:4], fresh, kept, dh.reshape(h.shape), grads)
         return -lp.sum()
 
     grads = {k: np.zeros_like(v) for k, v in m.p.items()}
@@ -111,19 +111,37 @@ def test_recurrent_gradients():
         assert abs(grads[k][at] - (up - down) / 2 / e) < 1e-5, k
 
 
-def test_probabilities_sum_to_one():
-    m = recurrent_lm.Recurrent(np.arange(1, 1025))
-    h = np.full((1, m.hidden), 0.3, np.float32)
-    p = np.exp(m.log_probs(np.repeat(h, 1024, 0), np.arange(1024))[0])
-    assert abs(p.sum() - 1) < 1e-4
-
+def test_lanes_score_like_one_token_at_a_time():
+    """Documents of all lengths, some longer than a window and a part, against plain steps; and sums of probabilities."""
+    rng = np.random.default_rng(1)
+    n = recurrent_lm.CLASSES * recurrent_lm.MEMBERS
+    m = recurrent_lm.Recurrent(np.arange(1, n + 1))
+    docs = [np.append(rng.integers(1, n, k), 0) for k in (0, 1, 5, 40, 2500, 3, 700, 0, 90)]
+    first = np.concatenate([[0], np.cumsum([len(d) for d in docs])])
+    m.train(np.concatenate(docs), first, rate=0.05)
+    got = m.score(np.concatenate(docs), first)
+    p, k = {a: b.astype(float) for a, b in m.p.items()}, m.hidden
+    for d, have in zip(docs, got, strict=True):
+        h, last, want = np.zeros(k), 0, 0.0
+        for t in d:
+            g, x = p["u"] @ h, p["x"][:, last]
+            z, r = np.split(1 / (1 + np.exp(-(x + g)[: 2 * k])), 2)
+            new = np.tanh(x[2 * k :] + r * g[2 * k :])
+            h, last = z * h + (1 - z) * new, t
+            c, j = divmod(int(t), recurrent_lm.MEMBERS)
+            s, o = p["wc"] @ h + p["bc"][:, 0], p["wo"][c] @ h + p["bo"][c, :, 0]
+            want += s[c] - np.log(np.exp(s).sum()) + o[j] - np.log(np.exp(o).sum())
+        assert abs(want - have) < 1e-4 * max(1, abs(want))
+    h = np.full((m.hidden, n), 0.3, np.float32)
+    assert abs(np.exp(m.log_probs(h, np.arange(n))[0]).sum() - 1) < 1e-4
 
 
 def test_recurrent_model_learns_from_all_training_documents(spark):
-    """Two languages of fixed word order, and a start from one text: both are learnt, whichever it is in."""
+    """Two languages of fixed word order; one of them has no text in the common start, and both are learnt."""
     say = lambda lang, k: " ".join(f"{lang}{(k * 7 + j) % 40}" for j in range(300 + k % 97))
-    made = [(2 * k + side, say(lang, k)) for k in range(600) for side, lang in enumerate("ab")]
-    out = recurrent_lm.scored(spark.createDataFrame(made, "doc_id long, text string"), sample_docs=1).filter("held_out").collect()
+    made = spark.createDataFrame([(2 * k + side, say(lang, k)) for k in range(600) for side, lang in enumerate("ab")], "doc_id long, text string")
+    made = made.filter(f"doc_id % 2 = 0 OR pmod(xxhash64(text), {recurrent_lm.START}) != 0")
+    out = recurrent_lm.scored(made).filter("held_out").collect()
     for side in (0, 1):
         mine = [r for r in out if r.doc_id % 2 == side]
         assert len(mine) > 10 and sum(r.score for r in mine) > 0.8 * sum(r.base_score for r in mine)
