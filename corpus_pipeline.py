@@ -22,7 +22,7 @@ def benchmark_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return secret_scan.redacted(docs, secret_scan.grown(secret_scan.made_findings(spark)))
+    return secret_scan.redacted(docs, secret_scan.grown(secret_scan.training_findings(docs)))
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
