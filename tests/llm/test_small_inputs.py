@@ -6,6 +6,7 @@ import zlib
 from collections import Counter
 from math import log10
 
+import numpy as np
 import pytest
 import regex
 from pyspark.sql import functions as F
@@ -81,29 +82,58 @@ def test_shingle_joins(docs, empty):
     want = []
     for i, (doc_id, _, _) in enumerate(ROWS):
         ids = [ROWS[j][0] for j in range(n) if top(j) == top(i) and ROWS[j][0] is not None]
-        want.append((doc_id, len(sets[i]), min(ids, default=None)))
-    out, _ = jaccard_join.joined(docs)
-    assert rows_of(out, "doc_id", "n_shingles", "component_id") == sorted(want, key=str)
+        links = sum(j != i and bool(sets[i]) and 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j]) and bool(sets[j]) for j in range(n))
+        want.append((doc_id, len(sets[i]), min(ids, default=None), links))
+    out, _ = jaccard_join.joined(docs, count=True)
+    assert rows_of(out, "doc_id", "n_shingles", "component_id", "n_links") == sorted(want, key=str)
     assert jaccard_join.joined(empty)[0].count() == 0
     kept = jaccard_join.first_of_each(docs)
     assert kept.columns == docs.columns and [r.row for r in kept.collect()] == [7] * kept.count()
     assert sorted((r.doc_id for r in kept.collect()), key=str) == sorted([1, 4, 5, 6, 7, 9, None, 12, 13, 14, 15], key=str)
 
 
+def test_boxes_equal_brute_force():
+    """Buckets of 1 to 700 points, so trees of one to four levels; some points of one group, some full counts."""
+    rng = np.random.default_rng(2)
+    size = [1, 2, 7, 8, 9, 65, 700, 3, 130]
+    first = np.concatenate([[0], np.cumsum(size)[:-1]])
+    centre = rng.poisson(1.0, (40, jaccard_join.GROUPS))
+    points = (centre[rng.integers(0, 40, sum(size))] + (rng.random((sum(size), jaccard_join.GROUPS)) < 0.02)).astype(np.uint8)
+    points[::50, 3] = jaccard_join.FULL
+    for a, b in zip(first, np.append(first[1:], len(points)), strict=True):
+        points[a:b] = points[a:b][np.argsort(points[a:b].sum(1, dtype=np.int64), kind="stable")]
+    sizes = points.sum(1, dtype=np.int64)
+    root = rng.integers(0, 400, len(points))
+    boxes = jaccard_join.Boxes(points, sizes, root, first)
+    x, y, spare = boxes.pairs(80)
+    want = set()
+    for a, b in zip(first, np.append(first[1:], len(points)), strict=True):
+        for i in range(a, b):
+            j = np.arange(i + 1, b)
+            j = j[(root[j] != root[i]) & (100 * np.minimum(sizes[i], sizes[j]) >= 80 * np.maximum(sizes[i], sizes[j]))]
+            over = jaccard_join.overlap(points[i], points[j]) - jaccard_join.needed(sizes[i], sizes[j], 80)
+            want |= {(i, int(k), int(o)) for k, o in zip(j[over >= 0], over[over >= 0], strict=True)}
+    assert set(zip(x.tolist(), y.tolist(), spare.tolist(), strict=True)) == want and len(x) == len(want) > 1000
+    assert len(boxes.levels) >= 4 and 0 < boxes.tested[0] < sum(k * (k - 1) // 2 for k in size) / 2  # boxes spare most pairs
+
+
 def test_large_blocks_lose_no_pair(spark, monkeypatch):
-    """Blocks, leaves and shares so small that every way through the search is taken."""
-    monkeypatch.setattr(jaccard_join, "BLOCK", 4)
+    """Trees, blocks and shares so small that every way through the search is taken."""
+    for name, value in (("BLOCK", 4), ("FAN", 2), ("SHARE", 3)):
+        monkeypatch.setattr(jaccard_join, name, value)
     base = [f"w{k}" for k in range(60)]
-    made = [(k, " ".join(base[:20] + [f"v{k}_{j}" if j < k % 7 else base[20 + j] for j in range(40)])) for k in range(40)]
+    made = [(k, " ".join(base[:20] + [f"v{k}_{j}" if j < k % 7 else base[(20 + j) % 60] for j in range(40 + k % 3)]) if k < 40 else f"{' '.join(base)} and a few more words {k % 5}") for k in range(60)]
     docs = spark.createDataFrame(made, "doc_id long, text string")
-    sets = {d: {tuple(t.split()[i : i + 5]) for i in range(56)} for d, t in made}
+    sets = {d: {tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)} for d, t in made}
+    linked = {a: [b for b in sets if a != b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])] for a in sets}
     low = {d: d for d in sets}
     for _ in sets:
-        for a in sets:
-            for b in sets:
-                if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
-                    low[a] = low[b] = min(low[a], low[b])
-    assert {r.doc_id: r.component_id for r in jaccard_join.joined(docs)[0].collect()} == low
+        for a, bs in linked.items():
+            for b in bs:
+                low[a] = low[b] = min(low[a], low[b])
+    out = jaccard_join.joined(docs, count=True)[0].collect()
+    assert {r.doc_id: r.component_id for r in out} == low
+    assert {r.doc_id: r.n_links for r in out} == {d: len(b) for d, b in linked.items()}
 
 
 def test_decontamination(spark, docs, empty):

@@ -2,17 +2,19 @@
 
 Shingles are hashed into GROUPS groups; a document's point counts its distinct shingles in each. No two
 documents can share more than the sum of the smaller counts, and no document can share more with any in a box
-than the sum of the smaller of its counts and the box's upper corner, which is how the packed tree of boxes
-prunes. Points of many dimensions all overlap, so the tree's top level is a partition that loses no pair: two
+than the sum of the smaller of its counts and the box's upper corner. That is how two packed trees of boxes are walked
+together: pairs of boxes that pass the bound give pairs of their children, down to pairs of points, and only those are verified.
+Points of many dimensions all overlap, so the trees' top level is a partition that loses no pair: two
 sets of the wanted similarity share one of their first (n - needed + 1) shingles in any common order. The
 order puts shingles first that few documents hold, by a sketch of fixed size over all of them.
 
 1. every text: set hash, size, point; sketch of how many documents hold a shingle.
-2. prefix shingles meet (those that the same documents hold count as one); each node is first checked against
-   the one other it meets most often, and what is linked so forms groups: most copies end here.
-3. what still meets across groups is searched by trees over blocks of bounded size. Of the surviving pairs a
-   forest, the likeliest first, is verified on the texts, and groups are merged; so a large group of near copies costs
-   about one pair a document. Then all surviving pairs across the new groups are verified: near misses, for the most part.
+2. prefix shingles meet (those that the same documents hold count as one). Each such bucket is a tree, or, beyond BLOCK points,
+   several by size and hash, each pair of which is walked.
+3. of the pairs that come out of the trees a forest, the likeliest first, is verified on the texts and groups are merged; so a large
+   group of near copies costs about one pair a document. Then all pairs that come out across the new groups are verified.
+4. links are only inside groups now: for the number of links each group's points are trees again, and every pair that comes out is
+   verified beside its texts' shingles. Pairs are counted where they are found, never written.
 
 Texts with equal sets are one node (named by a 64-bit hash of the set), however many there are.
 
@@ -36,12 +38,18 @@ from .wordspans import LOWER, NON_SPACE, Words, _mix, signed
 WORDS, PERCENT, GROUPS, CELL_BITS = 5, 80, 256, 18
 #: Counts are kept in bytes; one that reaches this bounds nothing.
 FULL = 255
-#: Points of one tree; a larger bucket is searched as pairs of blocks. Points in a leaf.
-BLOCK, LEAF = 2048, 32
+#: Points of one tree, and their shingles; a larger bucket is searched as pairs of trees. Children of a box.
+BLOCK, BLOCK_SHINGLES, FAN = 1024, 1 << 19, 4
+#: Pairs of boxes or points that are bounded at once.
+CHUNK = 1 << 14
 #: Partners that are compared with one copy of a text.
 SHARE = 256
 
 
+#: Normal vectors of planes that order points.
+PLANES = np.random.default_rng(13).choice(np.array([-1, 1], np.float32), (GROUPS, 12))
+
+
 def needed(a, b, percent: int = PERCENT):
     """The smallest intersection of sets of these sizes that links them."""
     return -(-percent * (a + b) // (100 + percent))
@@ -132,37 +140,69 @@ def overlap(x: np.ndarray, y: np.ndarray) -> np.ndarray:
 
 
 class Boxes:
-    """A packed tree of one block's points: leaves of LEAF points with their upper corners, and one level of
-    LEAF leaves above them. Leaves whose points are all of one group have no pairs among themselves."""
-
-    def __init__(self, points: np.ndarray, sizes: np.ndarray, root: np.ndarray):
-        self.points, self.leaf = points, np.arange(0, len(points), LEAF)
-        self.corner = np.maximum.reduceat(points, self.leaf, axis=0)
-        self.least, self.most = np.minimum.reduceat(sizes, self.leaf), np.maximum.reduceat(sizes, self.leaf)
-        self.low, self.high = np.minimum.reduceat(root, self.leaf), np.maximum.reduceat(root, self.leaf)
-        self.node = np.arange(0, len(self.leaf), LEAF)
-        self.node_corner = np.maximum.reduceat(self.corner, self.node, axis=0)
-        self.node_least = np.minimum.reduceat(self.least, self.node)
-
-    def near(self, q: int, percent: int) -> np.ndarray:
-        """Leaves from q on that may hold a partner, in another group, of a point of leaf q."""
-        corner, least = self.corner[q], self.least[q]
-        nodes = np.flatnonzero(overlap(self.node_corner, corner) >= needed(self.node_least, least, percent))
-        leaves = (self.node[nodes, None] + np.arange(LEAF)).ravel()
-        leaves = leaves[(leaves >= q) & (leaves < len(self.leaf))]
-        other = (self.low[leaves] != self.low[q]) | (self.high[leaves] != self.low[q]) | (self.low[q] != self.high[q])
-        fits = (100 * self.most[leaves] >= percent * least) & (100 * self.most[q] >= percent * self.least[leaves])
-        leaves = leaves[other & fits]
-        return leaves[overlap(self.corner[leaves], corner) >= needed(self.least[leaves], least, percent)]
-
-    def pairs(self, percent: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        for q in range(len(self.leaf)):
-            mine = np.arange(self.leaf[q], min(self.leaf[q] + LEAF, len(self.points)))
-            near = self.near(q, percent)
-            other = (self.leaf[near, None] + np.arange(LEAF)).ravel()
-            other = other[other < len(self.points)]
-            a, b = np.repeat(mine, len(other)), np.tile(other, len(mine))
-            yield a[a < b], b[a < b]
+    """Packed trees, one over each bucket. Rows come bucket by bucket; first: where each starts. In a bucket points are
+    ordered by the sides of fixed planes that they lie on, so that neighbours are alike. FAN neighbours share a
+    box with their upper corner, their sizes' range and their groups' range, and so on up to one box a bucket."""
+
+    def __init__(self, points: np.ndarray, sizes: np.ndarray, root: np.ndarray, first: np.ndarray):
+        count = np.diff(np.append(first, len(points)))
+        share = points / np.maximum(sizes, 1)[:, None].astype(np.float32)
+        side = (share - share.mean(0)) @ PLANES > 0
+        self.order = np.lexsort((sizes, *side.T, np.repeat(np.arange(len(count)), count)))
+        points, sizes, root = points[self.order], sizes[self.order], root[self.order]
+        self.levels = [(points, sizes, sizes, root, root)]
+        self.children: list[np.ndarray] = []
+        self.tested = [0]  # pairs bounded at each level, from points up
+        while count.max(initial=0) > 1:
+            up = -(-count // FAN)
+            at = np.repeat(np.cumsum(count) - count, up) + FAN * (np.arange(up.sum()) - np.repeat(np.cumsum(up) - up, up))
+            corner, least, most, low, high = self.levels[-1]
+            self.levels.append((np.maximum.reduceat(corner, at), np.minimum.reduceat(least, at), np.maximum.reduceat(most, at), np.minimum.reduceat(low, at), np.maximum.reduceat(high, at)))
+            self.children.append(np.append(at, len(corner)))
+            self.tested.append(0)
+            count = up
+
+    def _passing(self, level: int, x: np.ndarray, y: np.ndarray, percent: int) -> tuple[np.ndarray, ...]:
+        """Of the pairs (x, y) of a level those that may hold a link between groups, and by how much the bound exceeds the need."""
+        corner, least, most, low, high = self.levels[level]
+        other = (low[x] != low[y]) | (high[x] != low[x]) | (high[y] != low[y])
+        ok = other & (100 * most[x] >= percent * least[y]) & (100 * most[y] >= percent * least[x])
+        x, y = x[ok], y[ok]
+        spare = np.empty(len(x), np.int64)
+        for s in range(0, len(x), CHUNK):
+            i, j = x[s : s + CHUNK], y[s : s + CHUNK]
+            spare[s : s + CHUNK] = overlap(corner[i], corner[j]) - needed(least[i], least[j], percent)
+        self.tested[level] += len(x)
+        return x[spare >= 0], y[spare >= 0], spare[spare >= 0]
+
+    def pairs(self, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Pairs of rows x < y of one bucket that pass the bound, and by how much."""
+        top = len(self.levels) - 1
+        x = y = np.arange(len(self.levels[top][0]))
+        spare = np.zeros(len(x), np.int64)
+        if not top:  # buckets of one point
+            return x[:0], y[:0], spare[:0]
+        for level in range(top - 1, -1, -1):
+            at = self.children[level]
+            nx, ny = at[x + 1] - at[x], at[y + 1] - at[y]
+            n = nx * ny
+            k = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+            wide = np.repeat(ny, n)
+            x, y = np.repeat(at[x], n) + k // wide, np.repeat(at[y], n) + k % wide
+            once = x <= y if level else x < y
+            x, y, spare = self._passing(level, x[once], y[once], percent)
+        x, y = self.order[x], self.order[y]
+        return np.minimum(x, y), np.maximum(x, y), spare
+
+
+def runs_of(size: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
+    """Runs [a, b) of buckets whose squared sizes add up to at most that, or a single larger one."""
+    total = np.concatenate([[0], np.cumsum(size.astype(np.float64) ** 2)])
+    a = 0
+    while a < len(size):
+        b = max(a + 1, int(np.searchsorted(total, total[a] + most, "right")) - 1)
+        yield a, b
+        a = b
 
 
 class Joined:
@@ -185,76 +225,121 @@ class Joined:
         return x != y
 
 
+KEY = ("key", "i", "j")
+
+
+def whole_buckets(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by KEY, in batches that end where a bucket ends."""
+    rest = None
+    for batch in it:
+        t = pa.Table.from_batches([batch] if rest is None else [rest, batch]).combine_chunks()
+        if not t.num_rows:
+            continue
+        rest = t.to_batches()[0]
+        key = [rest.column(c).to_numpy() for c in KEY]
+        last = np.flatnonzero(np.logical_or.reduce([k != k[-1] for k in key]))
+        if len(last):  # the last bucket may go on in the next batch
+            yield rest.slice(0, int(last[-1]) + 1)
+            rest = rest.slice(int(last[-1]) + 1)
+    if rest is not None and rest.num_rows:
+        yield rest
+
+
+def _starts(rows: pa.RecordBatch) -> np.ndarray:
+    key = [rows.column(c).to_numpy() for c in KEY]
+    return np.flatnonzero(np.concatenate([[True], np.logical_or.reduce([k[1:] != k[:-1] for k in key])]))
+
+
 def _survivors(percent: int, forest: bool):
-    """Pairs (a, b) of different groups that the bound lets pass; with forest only those that join what no pair
+    """Pairs (a, b) of different groups that come out of the trees; with forest only those that join what no pair
     before them has joined, the highest bound first."""
 
-    def bounded(points, sizes, root, a, b):
-        ok = (root[a] != root[b]) & (100 * np.minimum(sizes[a], sizes[b]) >= percent * np.maximum(sizes[a], sizes[b]))
-        a, b = a[ok], b[ok]
-        spare = np.empty(len(a), np.int64)
-        for s in range(0, len(a), 1 << 14):
-            x, y = a[s : s + (1 << 14)], b[s : s + (1 << 14)]
-            spare[s : s + (1 << 14)] = overlap(points[x], points[y]) - needed(sizes[x], sizes[y], percent)
-        return a[spare >= 0], b[spare >= 0], spare[spare >= 0]
-
     def search(rows: pa.RecordBatch, joined: Joined, done: set) -> np.ndarray:
-        """Pairs among whole buckets, sorted by (token, i, j, root, n)."""
-        token, i, j, n, root, node, blk = (rows.column(c).to_numpy() for c in ("token", "i", "j", "n", "root", "node", "blk"))
+        i, j, n, own, node, blk = (rows.column(c).to_numpy() for c in ("i", "j", "n", "root", "node", "blk"))
         points = common.utf8(rows.column("point"))[0].reshape(-1, GROUPS)
-        n = n.astype(np.int64)
-        new = np.concatenate([[True], (token[1:] != token[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])])
-        group = np.cumsum(new) - 1
-        first = np.flatnonzero(new)
-        size = np.diff(np.concatenate([first, [len(token)]]))
-        small = size[group] <= 2 * LEAF
-        got = []
-        for d in range(1, 2 * LEAF):
-            a = np.flatnonzero((group[:-d] == group[d:]) & small[:-d]) if d < len(group) else np.zeros(0, np.int64)
-            if not len(a):
-                break
-            got.append(bounded(points, n, root, a, a + d))
-        for f, k in zip(first[size > 2 * LEAF], size[size > 2 * LEAF], strict=True):
-            for a, b in Boxes(points[f : f + k], n[f : f + k], root[f : f + k]).pairs(percent):
-                a, b = a + f, b + f
-                keep = (i[f] == j[f]) | (blk[a] != blk[b])
-                got.append(bounded(points, n, root, a[keep], b[keep]))
-        a, b, spare = (np.concatenate([x[k] for x in got] or [np.zeros(0, np.int64)]) for k in range(3))
-        low, high = np.minimum(node[a], node[b]), np.maximum(node[a], node[b])
-        if not forest:
-            pairs = np.unique(np.stack([low, high], 1), axis=0)
-            fresh = [k for k, p in enumerate(map(tuple, pairs.tolist())) if p not in done]
-            if len(done) < 1 << 20:
-                done.update(map(tuple, pairs[fresh].tolist()))
-            return pairs[fresh]
-        order = np.lexsort((high, low, -spare))
-        for x, y in np.unique(np.stack([np.concatenate([node[a], node[b]]), np.concatenate([root[a], root[b]])], 1), axis=0).tolist():
-            joined.join(x, y)
-        return np.array([(x, y) for x, y in zip(low[order].tolist(), high[order].tolist(), strict=True) if joined.join(x, y)], np.int64).reshape(-1, 2)
+        first = _starts(rows)
+        size = np.diff(np.append(first, len(node)))
+        out = []
+        for a, b in runs_of(size, 4 * BLOCK * BLOCK):
+            lo, hi = int(first[a]), int(first[a] + size[a:b].sum())
+            root = np.array([joined.top(x) for x in own[lo:hi].tolist()], np.int64) if forest else own[lo:hi]
+            x, y, spare = Boxes(points[lo:hi], n[lo:hi].astype(np.int64), root, first[a:b] - lo).pairs(percent)
+            keep = (i[lo:hi][x] == j[lo:hi][x]) | (blk[lo:hi][x] != blk[lo:hi][y])
+            x, y, spare = x[keep] + lo, y[keep] + lo, spare[keep]
+            if forest:
+                apart = len(np.unique(root)) - 1
+                for k in np.lexsort((node[y], node[x], -spare)).tolist():
+                    if not apart:
+                        break
+                    if joined.join(int(own[x[k]]), int(own[y[k]])):
+                        out.append((int(node[x[k]]), int(node[y[k]])))
+                        apart -= 1
+                continue
+            for p in np.unique(np.stack([np.minimum(node[x], node[y]), np.maximum(node[x], node[y])], 1), axis=0).tolist():
+                if (p := tuple(p)) not in done:
+                    out.append(p)
+                    if len(done) < 1 << 20:
+                        done.add(p)
+        return np.array(out, np.int64).reshape(-1, 2)
 
     def run(it):
-        rest, joined, done = None, Joined(), set()
-        for batch in it:
-            t = pa.Table.from_batches([batch] if rest is None else [rest, batch]).combine_chunks()
-            rest = t.to_batches()[0] if t.num_rows else None
-            if rest is None:
-                continue
-            key = [rest.column(c).to_numpy() for c in ("token", "i", "j")]
-            last = np.flatnonzero(np.logical_or.reduce([k != k[-1] for k in key]))
-            cut = int(last[-1]) + 1 if len(last) else 0  # the last bucket may go on in the next batch
-            if cut:
-                p = search(rest.slice(0, cut), joined, done)
-                yield pa.RecordBatch.from_arrays([pa.array(p[:, 0]), pa.array(p[:, 1])], names=["a", "b"])
-                rest = rest.slice(cut)
+        joined, done = Joined(), set()
+        for rows in whole_buckets(it):
+            p = search(rows, joined, done)
+            yield pa.RecordBatch.from_arrays([pa.array(p.min(1)), pa.array(p.max(1))] if len(p) else [pa.array([], pa.int64())] * 2, names=["a", "b"])
             if len(joined.up) > 1 << 20:
                 joined = Joined()
-        if rest is not None and rest.num_rows:
-            p = search(rest, joined, done)
-            yield pa.RecordBatch.from_arrays([pa.array(p[:, 0]), pa.array(p[:, 1])], names=["a", "b"])
 
     return run
 
 
+def _counted(words: int, percent: int):
+    """Rows node, links: documents of other nodes that a node links with, from one bucket. Rows are those of a bucket
+    with the nodes' texts and how many documents each stands for."""
+
+    def run(it):
+        for rows in _shingled(it, words):
+            first = _starts(rows)
+            node, n, many, blk, i, j = (rows.column(c).to_numpy() for c in ("node", "n", "many", "blk", "i", "j"))
+            points = common.utf8(rows.column("point"))[0].reshape(-1, GROUPS)
+            data, offs = common.utf8(rows.column("shingles"))
+            links = np.zeros(len(node), np.int64)
+            for lo, hi in zip(first, np.append(first[1:], len(node)), strict=True):
+                # All are one group; groups of their own let every pair out.
+                x, y, _ = Boxes(points[lo:hi], n[lo:hi].astype(np.int64), np.arange(hi - lo), np.zeros(1, np.int64)).pairs(percent)
+                keep = (i[lo] == j[lo]) | (blk[lo:hi][x] != blk[lo:hi][y])
+                x, y = x[keep], y[keep]
+                held = data[offs[lo] : offs[hi]].view(np.uint64)
+                whose = np.repeat(np.arange(hi - lo), np.diff(offs[lo : hi + 1]) // 8)
+                _, at, seen = np.unique(held, return_inverse=True, return_counts=True)
+                shared = seen[at] > 1  # a shingle of one node is in no intersection
+                column = np.cumsum(seen > 1)[at[shared]] - 1
+                wide = (int((seen > 1).sum()) + 63) // 64
+                bits = np.zeros((hi - lo, max(wide, 1)), np.uint64)
+                np.bitwise_or.at(bits.reshape(-1), whose[shared] * bits.shape[1] + column // 64, np.uint64(1) << (column % 64).astype(np.uint64))
+                step = max(1, (1 << 20) // bits.shape[1])
+                for s in range(0, len(x), step):
+                    a, b = x[s : s + step], y[s : s + step]
+                    both = np.bitwise_count(bits[a] & bits[b]).sum(1, dtype=np.int64)
+                    ok = 100 * both >= percent * (n[lo:hi][a] + n[lo:hi][b] - both)
+                    links[lo:hi] += np.bincount(a[ok], many[lo:hi][b[ok]], hi - lo).astype(np.int64) + np.bincount(b[ok], many[lo:hi][a[ok]], hi - lo).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(links)], names=["node", "links"])
+
+    return run
+
+
+def _shingled(it, words: int) -> Iterator[pa.RecordBatch]:
+    """Whole buckets, with each text's shingles in its place."""
+
+    def changed():
+        for rows, buf, offs in common.batches(it):
+            sets = [h.tobytes() for h in shingle_sets(buf, offs, words)]
+            at = rows.schema.get_field_index("text")
+            yield rows.remove_column(at).append_column("shingles", pa.array(sets, pa.large_binary()))
+
+    yield from whole_buckets(changed())
+
+
 def _verifier(words: int, percent: int):
     """Rows a, share, b, text in that order; a row without b holds a's own text and comes first."""
 
@@ -286,25 +371,40 @@ def verified(pairs: DataFrame, texts: DataFrame, words: int = WORDS, percent: in
     return rows.mapInArrow(_verifier(words, percent), "a long, b long, n_common long")
 
 
-def _across(met: DataFrame, root: DataFrame, held: DataFrame, percent: int) -> tuple[DataFrame, str]:
-    """Members of the buckets that hold several groups, dealt to tasks and sorted for _survivors: blocks of at
-    most BLOCK members by size, and each pair of blocks whose sizes can match. And the table to drop afterwards."""
-    whole = Window.partitionBy("token")
-    across = met.select("token", "node", "n").join(root, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    across = across.withColumns({"low": F.min("root").over(whole), "high": F.max("root").over(whole)}).filter("low != high")
-    across = across.select("token", "node", "n", "root", ((F.row_number().over(whole.orderBy("n", "node")) - 1) / BLOCK).cast("int").alias("blk"))
-    across, across_at = common.stored(across, "across")
-    blocks = across.groupBy("token", "blk").agg(F.min("n").alias("least"), F.max("n").alias("most"))
-    i, j = (blocks.select("token", F.col("blk").alias(x), F.col("least").alias(f"{x}_least"), F.col("most").alias(f"{x}_most")) for x in "ij")
-    both = i.join(j, "token").filter((F.col("i") <= F.col("j")) & (percent * F.col("j_least") <= 100 * F.col("i_most"))).select("token", "i", "j")
-    sides = both.select("token", F.col("i").alias("blk"), "i", "j").union(both.filter("i < j").select("token", F.col("j").alias("blk"), "i", "j"))
-    rows = across.join(sides, ["token", "blk"]).join(held.select("node", "point"), "node").select("token", "i", "j", "n", "root", "node", "blk", "point")
-    return rows.repartition("token", "i", "j").sortWithinPartitions("token", "i", "j", "root", "n", "node"), across_at
-
-
-def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
-    """Documents (doc_id, fp, root, n_shingles, component_id) and links between different sets (a, b,
-    n_common): enough of them to connect whatever is linked."""
+def dealt(rows: DataFrame, percent: int) -> DataFrame:
+    """rows (key, node, n, root ...) with i, j, blk: a bucket (key, i, j) is all rows of a key, or, where these are more than a
+    tree holds, those of two blocks. A block is a class of sizes and a part of a hash; linked sizes are of the same
+    class or of neighbouring ones."""
+    total = F.count("*").alias("total"), F.sum("n").alias("shingles"), F.min("root").alias("low"), F.max("root").alias("high")
+    keys = rows.groupBy("key").agg(*total).filter("low != high").withColumn("large", (F.col("total") > BLOCK) | (F.col("shingles") > BLOCK_SHINGLES))
+    rows = rows.join(keys.select("key", "large"), "key")
+    small = rows.filter("NOT large").withColumns({"i": F.lit(0).cast("long"), "j": F.lit(0).cast("long"), "blk": F.lit(0).cast("long")})
+    large = rows.filter("large").withColumn("size", F.floor(F.log("n") / F.log(F.lit(100 / percent)) + 1e-9))
+    parts = F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum("n") / BLOCK_SHINGLES))
+    parts = large.groupBy("key", "size").agg(parts.cast("long").alias("parts"))
+    name = lambda part: F.col("size") * (1 << 40) + part
+    large = large.join(parts, ["key", "size"]).withColumn("blk", name(F.pmod(F.xxhash64("node"), F.col("parts"))))
+    blocks = parts.select("key", "size", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part")).select("key", "size", name(F.col("part")).alias("blk"))
+    one, two = (blocks.select("key", F.col("size").alias(f"size_{x}"), F.col("blk").alias(x)) for x in "ij")
+    both = one.join(two, "key").filter("i <= j AND size_j - size_i <= 1").select("key", "i", "j")
+    sides = both.select("key", F.col("i").alias("blk"), "i", "j").union(both.filter("i < j").select("key", F.col("j").alias("blk"), "i", "j"))
+    return small.select(*rows.columns, "i", "j", "blk").union(large.join(sides, ["key", "blk"]).select(*rows.columns, "i", "j", "blk")).drop("large")
+
+
+def _sorted(rows: DataFrame) -> DataFrame:
+    return rows.repartition(*KEY).sortWithinPartitions(*KEY, "n", "node")
+
+
+def link_counts(nodes: DataFrame, points: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
+    """node, links. nodes: node, root, n, many; points: node, point; texts: node, text."""
+    rows = dealt(nodes.select(F.col("root").alias("key"), "node", "n", F.col("node").alias("root"), "many"), percent)
+    rows = rows.drop("root").join(points, "node").join(texts, "node").select(*KEY, "blk", "node", "n", "many", "point", "text")
+    return _sorted(rows).mapInArrow(_counted(words, percent), "node long, links long").groupBy("node").agg(F.sum("links").alias("links"))
+
+
+def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, count: bool = False) -> tuple[DataFrame, DataFrame]:
+    """Documents (doc_id, fp, root, n_shingles, component_id, and with count n_links: the other documents that each links
+    with) and links between different sets (a, b, n_common): enough of them to connect whatever is linked."""
     spark = docs.sparkSession
     common.ship(spark)
     d = common.keyed(docs)
@@ -316,44 +416,49 @@ def joined(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> tuple
     prefix = d.select("text").mapInArrow(_prefixes(words, percent, shared), "token long, node long, n int")
     whole = Window.partitionBy("token")
     once = prefix.withColumn("_prev", F.lag("node").over(whole.orderBy("node"))).filter("_prev IS NULL OR _prev != node")
-    met = once.withColumns({"lead": F.min(F.struct("node", "n")).over(whole), "last": F.max("node").over(whole), "size": F.count("*").over(whole), "mark": F.expr("bit_xor(xxhash64(node)) OVER (PARTITION BY token)")}).filter(F.col("last") != F.col("lead.node"))
-    met, met_at = common.stored(met.select("token", "node", "n", F.col("lead.node").alias("lead"), F.col("lead.n").alias("lead_n"), "last", "size", "mark"), "met")
+    met = once.withColumns({"lead": F.min("node").over(whole), "last": F.max("node").over(whole), "size": F.count("*").over(whole), "mark": F.expr("bit_xor(xxhash64(node)) OVER (PARTITION BY token)")}).filter("last != lead")
+    met, met_at = common.stored(met.select("token", "node", "n", "lead", "last", "size", "mark"), "met")
+    shared.unpersist()
     common.release(spark)
-    # Of shingles that the same nodes hold one is enough; it counts for all of them.
-    kept = met.filter("node = lead").groupBy("lead", "last", "size", "mark").agg(F.min("token").alias("token"), F.count("*").alias("weight")).select("token", "weight")
-    met, _ = common.stored(met.join(kept, "token").select("token", "node", "n", "lead", "lead_n", "weight"), "kept")
+    # Of shingles that the same nodes hold one is enough.
+    kept = met.filter("node = lead").groupBy("lead", "last", "size", "mark").agg(F.min("token").alias("token")).select("token")
+    met, kept_at = common.stored(met.join(kept, "token").select(F.col("token").alias("key"), "node", "n"), "kept")
     common.drop(spark, met_at)
     common.release(spark)
 
-    held = points.filter("node IS NOT NULL").groupBy("node").agg(F.min(F.struct("fp", "doc_id")).alias("r"), F.min("point").alias("point")).join(met.select("node").distinct(), "node", "left_semi")
-    held, _ = common.stored(held.select("node", "r.doc_id", "r.fp", "point"), "held")
+    held = points.filter("node IS NOT NULL").groupBy("node").agg(F.min(F.struct("fp", "doc_id")).alias("r"), F.min("point").alias("point"), F.min("n").alias("n"), F.count("*").alias("many")).join(met.select("node").distinct(), "node", "left_semi")
+    held, held_at = common.stored(held.select("node", "n", "many", "r.doc_id", "r.fp", "point"), "held")
     texts = d.join(held.select("node", "fp", F.coalesce("doc_id", F.lit(-1)).alias("id")), "fp").filter(F.coalesce("doc_id", F.lit(-1)) == F.col("id"))
-    texts, _ = common.stored(texts.select("node", "text").dropDuplicates(["node"]), "texts")
+    texts, texts_at = common.stored(texts.select("node", "text").dropDuplicates(["node"]), "texts")
     common.release(spark)
 
-    close = met.filter((F.col("node") != F.col("lead")) & (100 * F.least("n", "lead_n") >= percent * F.greatest("n", "lead_n")))
-    often = close.groupBy("node", "lead").agg(F.sum("weight").alias("weight")).groupBy("node").agg(F.max(F.struct("weight", "lead")).alias("x"))
-    links, _ = common.stored(verified(often.select(F.col("x.lead").alias("a"), F.col("node").alias("b")), texts, words, percent), "links")
-    root, _ = common.stored(components(links), "root")
-    common.release(spark)
+    root, root_at, links, links_at = held.select("node", F.col("node").alias("root")), None, None, None
     for forest in (True, False):
-        rows, across_at = _across(met, root, held, percent)
-        pairs, pairs_at = common.stored(rows.mapInArrow(_survivors(percent, forest), "a long, b long").distinct(), "pairs")
+        rows = dealt(met.join(root, "node", "left").withColumn("root", F.coalesce("root", "node")), percent).join(held.select("node", "point"), "node")
+        pairs, pairs_at = common.stored(_sorted(rows).mapInArrow(_survivors(percent, forest), "a long, b long").distinct(), "pairs")
         common.release(spark)
         found = verified(pairs, texts, words, percent)
-        links, _ = common.stored(links.union(found), "links")
-        root, _ = common.stored(components(links), "root")
-        common.drop(spark, pairs_at, across_at)
+        links, more_at = common.stored(links.union(found) if links_at else found, "links")
+        root, next_at = common.stored(components(links), "root")
+        common.drop(spark, pairs_at, *(p for p in (root_at, links_at) if p))
+        root_at, links_at = next_at, more_at
         common.release(spark)
 
     # By node first, so that copies of one text are one row until the last join.
-    named = points.filter("n > 0").groupBy("node").agg(F.min("doc_id").alias("least")).join(root, "node", "left").select("node", F.coalesce("root", "node").alias("root"), "least")
+    named = points.filter("n > 0").groupBy("node").agg(F.min("doc_id").alias("least"), F.count("*").alias("many")).join(root, "node", "left").select("node", F.coalesce("root", "node").alias("root"), "least", "many")
     least = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = named.select("node", "root").join(least, "root").select("node", "root", "component_id")
-    named, _ = common.stored(named, "named")
+    named = named.select("node", "root", "many").join(least, "root").select("node", "root", "component_id", "many")
+    n_links = F.lit(None).cast("long")
+    if count:
+        counts = link_counts(held.join(root, "node").select("node", "root", "n", "many"), held.select("node", "point"), texts, words, percent)
+        named = named.join(counts, "node", "left")
+        n_links = F.coalesce("links", F.lit(0)) + F.col("many") - 1
+    named, _ = common.stored(named.select("node", "root", "component_id", n_links.alias("n_links")), "named")
+    common.drop(spark, kept_at, held_at, texts_at, root_at)
+    common.release(spark)
     out = points.filter("node IS NOT NULL").select("doc_id", "fp", "node", "n").join(named, "node", "left")
-    out = out.select("doc_id", "fp", F.coalesce("root", "node").alias("root"), F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
-    return out, links
+    columns = ["doc_id", "fp", F.coalesce("root", "node").alias("root"), F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id")]
+    return out.select(*columns, *([F.when(F.col("n") > 0, F.col("n_links")).otherwise(0).alias("n_links")] if count else [])), links
 
 
 def first_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
@@ -369,7 +474,7 @@ def first_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -
 
 
 def op4(spark, sf_dir: str) -> DataFrame:
-    return joined(common.table(spark, sf_dir, "documents"))[0].select("doc_id", "n_shingles", "component_id")
+    return joined(common.table(spark, sf_dir, "documents"), count=True)[0].select("doc_id", "n_shingles", "component_id", "n_links")
 
 
 ORACLE = r"""
@@ -378,7 +483,8 @@ s AS (SELECT DISTINCT doc_id, array_to_string(w[i : i + least(5, len(w)) - 1], '
 n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
 common AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id <> b.doc_id GROUP BY ALL),
 link AS (SELECT x, y FROM common JOIN n a ON a.doc_id = x JOIN n b ON b.doc_id = y WHERE 100 * c >= 80 * (a.n + b.n - c)),
+links AS (SELECT x AS doc_id, count(*) AS k FROM link GROUP BY x),
 reach AS (SELECT doc_id, doc_id AS r FROM d UNION SELECT reach.doc_id, link.y FROM reach JOIN link ON reach.r = link.x)
-SELECT d.doc_id, CAST(coalesce(max(n.n), 0) AS BIGINT) AS n_shingles, min(r) AS component_id
-FROM d JOIN reach USING (doc_id) LEFT JOIN n USING (doc_id) GROUP BY d.doc_id
+SELECT d.doc_id, CAST(coalesce(max(n.n), 0) AS BIGINT) AS n_shingles, min(r) AS component_id, CAST(coalesce(max(k), 0) AS BIGINT) AS n_links
+FROM d JOIN reach USING (doc_id) LEFT JOIN n USING (doc_id) LEFT JOIN links USING (doc_id) GROUP BY d.doc_id
 """
