@@ -176,6 +176,36 @@ def test_bpe(docs, empty):
     assert bpe_tree.encoded(empty).count() == 0
 
 
+RUNS = [" " * 1_000_000, "a" * 1_000_000, "!" * 1_000_000, " " * 5000 + "x" + "\n" * 9000 + " y  " + "\t" * 4097, "1" * 300 + " \n" * 4000 + "é" * 5000]
+
+
+def test_long_runs(spark):
+    """A million blanks, on which the library gives up, and a million letters and signs; whole texts keep their ids and counts."""
+    enc = vocabulary.encoding(vocabulary.default_path())
+    docs = spark.createDataFrame(list(enumerate(RUNS)), "doc_id long, text string")
+    got = {r.doc_id: r for r in bpe_tree.encoded(docs).collect()}
+    assert all(got[k].decoded_sha256 == hashlib.sha256(t.encode()).hexdigest() for k, t in enumerate(RUNS))
+    for k in (1, 2):
+        assert got[k].ids == enc.encode_ordinary(RUNS[k])
+    for n in (5, 60, 3000):  # shorter runs, which the library encodes itself
+        for t in (" " * n + "x", "x" + " " * n, " " * n + "\nx", "\n" * n + " x" + "\t" * n):
+            want = enc.encode_ordinary(t)
+            assert bpe_tree.encode(enc, t) == bpe_tree.encode(enc, t, 3) == want
+            cut = regex.compile(r"\p{White_Space}{3,}+")
+            old, vocabulary.BLANKS = vocabulary.BLANKS, cut
+            try:
+                assert vocabulary.ids_of(enc, t.ljust(4096, "z")) == enc.encode_ordinary(t.ljust(4096, "z"))
+            finally:
+                vocabulary.BLANKS = old
+    counted = {r.doc_id: r for r in edit_counts.recounted(edit_counts.scripted(edit_counts.built(docs))).collect()}
+    assert all(counted[k].n_tokens == got[k].n_tokens and counted[k].first_encoded_chars == 0 for k in got)
+
+
+def test_most_texts_meet_the_tree(spark, sf_dir):
+    texts = [r.text or "" for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()]
+    assert sum(len(t) > bpe_tree.LEAF_CHARS for t in texts) > 0.8 * len(texts)
+
+
 def test_edit_counts(docs, empty):
     enc = vocabulary.encoding(vocabulary.default_path())
     scripted = edit_counts.scripted(docs)

@@ -1,13 +1,15 @@
 """Byte-level BPE as a monoid: texts with their token ids form elements, and joining two elements
 encodes anew only a window about their border.
 
-A long text is halved until a part is a leaf, leaves are encoded outright, and halves are joined up
+A text is halved until a part is a leaf of at most LEAF_CHARS characters, leaves are encoded outright, and halves are joined up
 the tree. The border window reaches, in growing steps, back to the last place of the left text and on to
 the first place of the right one where a pre-token starts in any context (vocabulary.CUT); what lies
-outside it keeps its ids. Where there is no such place the window grows to the whole part, so the result is
-that of encoding the text at once. Decoding maps ids to bytes and concatenates up the same tree.
+outside it keeps its ids. A part without such a place waits unencoded, as it is inside any window at its border: so one
+word or one run of blanks of any length is encoded once, and the result is that of encoding the text
+at once. Decoding maps ids to bytes and concatenates up the same tree.
 
-Defined cases: null and empty texts have no ids; equal rows give equal rows; other columns are ignored."""
+Defined cases: null and empty texts have no ids; runs of a million blanks, letters or signs are encoded like any other text;
+equal rows give equal rows; other columns are ignored."""
 
 from __future__ import annotations
 
@@ -18,28 +20,34 @@ from pyspark.sql import DataFrame
 
 from . import common, vocabulary
 
-LEAF_CHARS = 1 << 14
+LEAF_CHARS = 512
+#: A text and its ids; None where no pre-token surely starts inside it.
+Element = tuple[str, list[int] | None]
 
 
-def join(enc, a: tuple[str, list[int]], b: tuple[str, list[int]]) -> tuple[str, list[int]]:
+def join(enc, a: Element, b: Element) -> Element:
     (left, ids_l), (right, ids_r) = a, b
     if not left or not right:
-        return left + right, ids_l or ids_r
+        return b if not left else a
     i, j = vocabulary.last_cut(left), vocabulary.first_cut(right, 0)
+    if not i and j == len(right) and not vocabulary.CUT.match(left[-1] + right[0], 1):
+        return left + right, None
     tail, head = left[i:], right[:j]
-    keep_l = len(ids_l) - (len(enc.encode_ordinary(tail)) if i else len(ids_l))
-    from_r = len(enc.encode_ordinary(head)) if j < len(right) else len(ids_r)
-    return left + right, ids_l[:keep_l] + enc.encode_ordinary(tail + head) + ids_r[from_r:]
+    keep = ids_l[: len(ids_l) - len(vocabulary.ids_of(enc, tail))] if i else []
+    rest = ids_r[len(vocabulary.ids_of(enc, head)) :] if j < len(right) else []
+    return left + right, keep + vocabulary.ids_of(enc, tail + head) + rest
 
 
 def encode(enc, text: str, leaf: int = LEAF_CHARS) -> list[int]:
-    def part(lo: int, hi: int) -> tuple[str, list[int]]:
+    def part(lo: int, hi: int) -> Element:
         if hi - lo <= leaf:
-            return text[lo:hi], enc.encode_ordinary(text[lo:hi])
+            own = text[lo:hi]
+            return own, vocabulary.ids_of(enc, own) if vocabulary.first_cut(own, 0) < len(own) else None
         mid = (lo + hi) // 2
         return join(enc, part(lo, mid), part(mid, hi))
 
-    return part(0, len(text))[1]
+    ids = part(0, len(text))[1]
+    return vocabulary.ids_of(enc, text) if ids is None else ids
 
 
 def decode(enc, ids: list[int], leaf: int = LEAF_CHARS) -> bytes:

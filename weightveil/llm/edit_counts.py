@@ -49,7 +49,7 @@ class Counted:
 
     def _count(self, part: str) -> int:
         self.encoded += len(part)
-        return len(self.enc.encode_ordinary(part))
+        return len(vocabulary.ids_of(self.enc, part))
 
     def _lay(self, parts: list[str], tokens: list[int]) -> None:
         self.size = 1 << max(0, len(parts) - 1).bit_length()
@@ -165,8 +165,27 @@ def scripted(docs: DataFrame) -> DataFrame:
     n = F.char_length(F.coalesce("text", F.lit("")))
     place = lambda k: F.pmod(F.xxhash64(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)), F.lit(k)), F.greatest(n, F.lit(1))).cast("int")
     one = lambda at, remove, insert: F.struct(at.alias("at"), F.lit(remove).cast("int").alias("remove"), F.lit(insert).alias("insert"))
-    return docs.select("doc_id", "text", F.array(one(place(1), 7, "it's 2024"), one(place(2), 0, " a phrase, put in"), one(place(3), 40, "")).alias("edits"))
+    kept = [c for c in ("leaf_chars", "leaf_tokens") if c in docs.columns]
+    return docs.select("doc_id", "text", *kept, F.array(one(place(1), 7, "it's 2024"), one(place(2), 0, " a phrase, put in"), one(place(3), 40, "")).alias("edits"))
+
+
+def built(docs: DataFrame, path: str | None = None, segment: int = SEGMENT) -> DataFrame:
+    """doc_id, text, leaf_chars, leaf_tokens: each row's tree, for recounted() in later runs."""
+    common.ship(docs.sparkSession)
+    path = path or vocabulary.default_path()
+
+    def run(it):
+        enc = vocabulary.encoding(path)
+        for batch in it:
+            for a in range(0, batch.num_rows, 512):
+                rows = batch.slice(a, 512)
+                chars, tokens = zip(*(Counted(enc, text, segment).leaves() for text in rows.column("text").to_pylist()), strict=True)
+                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("text"), pa.array(chars, pa.list_(pa.int32())), pa.array(tokens, pa.list_(pa.int32()))], names=["doc_id", "text", "leaf_chars", "leaf_tokens"])
+
+    return common.keyed(docs).select("doc_id", "text").mapInArrow(run, "doc_id long, text string, leaf_chars array<int>, leaf_tokens array<int>")
 
 
 def op6(spark, sf_dir: str) -> DataFrame:
-    return recounted(scripted(common.table(spark, sf_dir, "documents"))).drop("leaf_chars", "leaf_tokens")
+    """Trees are built once and stored; edits are counted from what is stored."""
+    kept, _ = common.stored(built(common.table(spark, sf_dir, "documents")), "trees")
+    return recounted(scripted(kept)).drop("leaf_chars", "leaf_tokens")

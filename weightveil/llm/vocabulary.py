@@ -8,9 +8,12 @@ from functools import lru_cache
 import regex
 import tiktoken
 
-#: Any match that holds a letter ends at the next other character, and any that holds a digit at the
-#: next non-digit; so a match starts at each of these places whatever stands further left or right.
-CUT = regex.compile(r"(?<=\p{L})(?=\P{L})|(?<=\p{N})(?=\P{N})")
+#: Any match that holds a letter ends at the next other character, any that holds a digit at the
+#: next non-digit, and any that holds another sign at the next blank; so a match starts at each of these places whatever
+#: stands further left or right.
+CUT = regex.compile(r"(?<=\p{L})(?=\P{L})|(?<=\p{N})(?=\P{N})|(?<=\P{White_Space})(?=\p{White_Space})")
+#: Runs of blanks on which the library's own matching runs out of stack, with room to spare.
+BLANKS = regex.compile(r"\p{White_Space}{4096,}+")
 
 
 def default_path() -> str:
@@ -28,6 +31,17 @@ def encoding(path: str) -> tiktoken.Encoding:
     return tiktoken.Encoding("public", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
+def ids_of(enc: tiktoken.Encoding, text: str) -> list[int]:
+    """The text's ids, whatever its length. A long run of blanks is one match, but for its last blank if something follows."""
+    out, at = [], 0
+    for m in BLANKS.finditer(text) if len(text) >= 4096 else ():
+        end = m.end() if m.end() == len(text) else m.end() - 1
+        out += enc.encode_ordinary(text[at : m.start()])
+        out += enc._encode_single_piece(text[m.start() : end])
+        at = end
+    return out + enc.encode_ordinary(text[at:]) if at else enc.encode_ordinary(text)
+
+
 def first_cut(text: str, at: int, grow: int = 32) -> int:
     """The first cut at or after `at`, looked for in windows that double; len(text) if there is none.
     A cut needs the characters on both of its sides, so 0 is none."""
