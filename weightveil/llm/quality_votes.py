@@ -5,7 +5,9 @@ weighted by rarity among the labelled sample and scaled to length one, beside ma
 itself. A truncated SVD of the sample gives the
 latent space; sample vectors and labels go to the executors (at most MAX_LABELLED rows of DIMS numbers, so
 the size is fixed), and every document gets exact cosines with all of them, in blocks. Its NEIGHBOURS nearest
-vote for their labels, each with its similarity raised to POWER.
+vote for their labels, each with its similarity raised to POWER; of equally similar ones those that come first in the sample's
+order of (hash, doc_id, label), so that votes do not depend on how rows lie in blocks. The space is fitted in a task of its own, a slice of text at a
+time; the driver sees vectors and the map alone.
 
 The sample is bounded: at most MAX_LABELLED rows, those with the smallest hash of
 (doc_id, text), from rows whose crc32(doc_id) mod 4 is not 2. It is one draw over both labels, so that their shares, and
@@ -17,6 +19,8 @@ several labels teach each; without any labelled row all scores are 0.5; equal te
 
 from __future__ import annotations
 
+import pickle
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -71,14 +75,8 @@ def _scaled(x: np.ndarray) -> np.ndarray:
 class Voters:
     """Latent vectors and labels of a sample, and the map of features into their space."""
 
-    def __init__(self, texts: list[bytes], labels: np.ndarray, dims: int = DIMS, neighbours: int = NEIGHBOURS):
-        # Filled and scaled in place: the driver holds this one table and a slice of text at a time.
-        x = np.zeros((len(texts), 2 * BUCKETS + 2 * STEPS), np.float32)
-        offs = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
-        for low, high in common.slices(offs, 1 << 19):
-            for a in range(low, high, 128):
-                b = min(a + 128, high)
-                x[a:b] = features(np.frombuffer(b"".join(texts[a:b]), np.uint8), offs[a : b + 1] - offs[a])
+    def __init__(self, x: np.ndarray, labels: np.ndarray, dims: int = DIMS, neighbours: int = NEIGHBOURS):
+        """x: the sample's features, which are scaled in place."""
         seen = np.array([np.count_nonzero(x[:, k]) for k in range(2 * BUCKETS)])
         self.weight = (np.log((1 + len(x)) / (1 + seen)) + 0.1).astype(np.float32)
         for a in range(0, len(x), 256):
@@ -99,12 +97,21 @@ class Voters:
             q, _ = np.linalg.qr(x.T @ (x @ q))
         return q.astype(np.float32)
 
+    def nearest(self, sim: np.ndarray) -> np.ndarray:
+        """Columns of the largest of each row, of equal ones the first."""
+        k = self.neighbours
+        top = np.argpartition(-sim, k - 1, axis=1)[:, :k]
+        least = np.take_along_axis(sim, top, 1).min(1, keepdims=True)
+        for r in np.flatnonzero((sim >= least).sum(1) > k):  # a tie across the border
+            top[r] = np.argsort(-sim[r], kind="stable")[:k]
+        return top
+
     def score(self, x: np.ndarray) -> np.ndarray:
         v = _scaled(self._weighted(x) @ self.map).astype(np.float32)
         out = np.empty(len(v))
         for a in range(0, len(v), 256):
             sim = v[a : a + 256] @ self.vectors.T
-            top = np.argpartition(-sim, self.neighbours - 1, axis=1)[:, : self.neighbours]
+            top = self.nearest(sim)
             near = np.maximum(np.take_along_axis(sim, top, 1), 0).astype(np.float64) ** POWER
             total = near.sum(1)
             vote = (near * self.labels[top]).sum(1)
@@ -116,24 +123,54 @@ def held_out() -> F.Column:
     return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def sample(docs: DataFrame, labels: DataFrame, most: int = MAX_LABELLED) -> list:
-    """The labelled rows that teach: text and quality, at most `most`, in the labels' own proportions."""
+def sample(docs: DataFrame, labels: DataFrame, most: int = MAX_LABELLED) -> DataFrame:
+    """The labelled rows that teach: text, quality, fp and doc_id, at most `most`, in the labels' own proportions."""
     d = common.keyed(docs).filter(~held_out())
     y = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality")).filter("quality IN (0, 1)").distinct()
     picked = d.select("doc_id", "fp").join(y, "doc_id").distinct().orderBy("fp", "doc_id", "quality").limit(most)
     picked = F.broadcast(picked)  # at most `most` rows of three numbers
-    return d.join(picked, ["doc_id", "fp"]).select("text", "quality", "fp", "doc_id").dropDuplicates(["fp", "doc_id", "quality"]).orderBy("fp", "doc_id", "quality").collect()
+    return d.join(picked, ["doc_id", "fp"]).select("text", "quality", "fp", "doc_id").dropDuplicates(["fp", "doc_id", "quality"])
+
+
+def _sampled(it):
+    """Rows fp, doc_id, quality, features of each text, as half-precision numbers."""
+    for rows, buf, offs in common.batches(it):
+        x = features(buf, offs).astype(np.float16)
+        cols = [rows.column(c) for c in ("fp", "doc_id", "quality")]
+        yield pa.RecordBatch.from_arrays([*cols, pa.array([r.tobytes() for r in x], pa.binary())], names=["fp", "doc_id", "quality", "x"])
+
+
+def _fitted(dims: int, neighbours: int):
+    """One row: the voters of all rows, which come sorted."""
+
+    def run(it):
+        x, y = [], []
+        for batch in it:
+            x += [np.frombuffer(v.as_buffer(), np.float16) for v in batch.column("x")]
+            y += batch.column("quality").to_pylist()
+        if x:
+            voters = Voters(np.array(x, np.float32), np.array(y), dims, neighbours)
+            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(voters)], pa.binary())], names=["voters"])
+
+    return run
+
+
+def fitted(docs: DataFrame, labels: DataFrame, most: int = MAX_LABELLED, dims: int = DIMS, neighbours: int = NEIGHBOURS) -> Voters | None:
+    """The voters; None without any labelled row. At most `most` rows of features meet in one task."""
+    x = sample(docs, labels, most).select("text", "quality", "fp", "doc_id").mapInArrow(_sampled, "fp long, doc_id long, quality int, x binary")
+    row = x.repartition(1).sortWithinPartitions("fp", "doc_id", "quality").mapInArrow(_fitted(dims, neighbours), "voters binary").first()
+    return pickle.loads(row.voters) if row else None
 
 
 def _scorer(shared):
     def run(it):
         voters = shared.value
-        for batch in it:
-            for a in range(0, batch.num_rows, 256):
-                rows = batch.slice(a, 256)
-                buf, offs = common.utf8(rows.column("text"))
-                score = voters.score(features(buf, offs)) if voters else np.full(rows.num_rows, 0.5)
-                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("fp"), pa.array(score)], names=["doc_id", "fp", "score"])
+        for rows, buf, offs in common.batches(it):
+            score = np.full(rows.num_rows, 0.5)
+            for a in range(0, rows.num_rows if voters else 0, 256):
+                at = offs[a : a + 257]
+                score[a : a + 256] = voters.score(features(buf[at[0] : at[-1]], at - at[0]))
+            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("fp"), pa.array(score)], names=["doc_id", "fp", "score"])
 
     return run
 
@@ -142,9 +179,7 @@ def scored(docs: DataFrame, labels: DataFrame, most: int = MAX_LABELLED) -> Data
     """doc_id, fp, held_out, score, predicted for each row."""
     spark = docs.sparkSession
     common.ship(spark)
-    rows = sample(docs, labels, most)
-    voters = Voters([r.text.encode() for r in rows], np.array([r.quality for r in rows])) if rows else None
-    shared = spark.sparkContext.broadcast(voters)
+    shared = spark.sparkContext.broadcast(fitted(docs, labels, most))
     out = common.keyed(docs).mapInArrow(_scorer(shared), "doc_id long, fp long, score double")
     return out.select("doc_id", "fp", held_out().alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
 
