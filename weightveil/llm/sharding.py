@@ -22,6 +22,7 @@ from . import common
 SHARDS, PER_RACK, PER_REGION = 40, 4, 8
 #: Each shard's rows are numbered in so many parts at once.
 PARTS = 64
+RUN = 1 << 12
 
 
 @dataclass(frozen=True)
@@ -90,7 +91,10 @@ def sharded(docs: DataFrame, tree: Tree | None = None) -> DataFrame:
     inside = Window.partitionBy("shard", "part").orderBy("doc_id", "size", "text_crc32").rowsBetween(Window.unboundedPreceding, -1)
     rows = rows.withColumn("at", F.coalesce(F.sum("count").over(inside), F.lit(0)))
     rows = rows.join(F.broadcast(parts), ["shard", "part"])  # shards * PARTS rows at most
-    slot = F.explode(F.sequence(F.col("base") + F.col("at"), F.col("base") + F.col("at") + F.col("count") - 1))
+    # Slots of a row that is repeated often, RUN at a time, so that no array grows with the repetitions' number.
+    start = F.col("base") + F.col("at")
+    rows = rows.select("*", (start + F.col("count")).alias("end"), F.explode(F.sequence(start, start + F.col("count") - 1, F.lit(RUN).cast("long"))).alias("low"))
+    slot = F.explode(F.sequence(F.col("low"), F.least(F.col("low") + RUN, F.col("end")) - 1))
     return rows.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", slot.alias("slot"), "grown_shard")
 
 
