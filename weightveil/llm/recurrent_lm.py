@@ -348,6 +348,27 @@ def _tallies(it):
     yield batch(*summed())
 
 
+def frequent(tallies: DataFrame, most: int) -> DataFrame:
+    """The most frequent words, at most `most` rows. Words are ranked by steps of their count and then by their hash; the driver sees the
+    sizes of steps and of hash ranges, never a list of every task's words."""
+    step = F.floor(F.log2("n") * 64).cast("int")
+    part = F.shiftrightunsigned("word", 52).cast("int")
+
+    def cut(sizes: list, room: int) -> tuple[int | None, int]:
+        """The first step that does not fit, and the room before it."""
+        for r in sizes:
+            if r["count"] > room:
+                return r.at, room
+            room -= r["count"]
+        return None, room
+
+    last, room = cut(tallies.groupBy(step.alias("at")).count().orderBy(F.desc("at")).collect(), most)
+    if last is None:
+        return tallies
+    end, _ = cut(tallies.filter(step == last).groupBy(part.alias("at")).count().orderBy("at").collect(), room)
+    return tallies.filter((step > last) | ((step == last) & (part < end)))
+
+
 def _once(it):
     """Rows h, text without those whose h this task has seen, as far as it can remember."""
     seen = set()
@@ -504,7 +525,7 @@ def scored(docs: DataFrame, epochs: int = EPOCHS) -> DataFrame:
     for r in tallies.groupBy(F.col("word").bitwiseAND(F.lit(MARKS - 1)).alias("mark")).agg(F.sum("n").alias("n"), F.count("*").alias("types")).collect():
         tokens[r.mark], types[r.mark] = r.n, r.types
     n_all, n_types = int(tokens.sum()) + ends, int(types.sum()) + (ends > 0)
-    top = tallies.orderBy(F.desc("n"), "word").limit(HEAD).collect()
+    top = sorted(frequent(tallies, HEAD).collect(), key=lambda r: (-r.n, r.word))
     lexicon = Lexicon(np.array([r.word for r in top], np.int64).view(np.uint64), np.array([r.n for r in top], np.int64))
     known = lexicon.ids >= MARKS
     marks = (lexicon.hashes[:-1] & np.uint64(MARKS - 1)).astype(np.int64)[known]
