@@ -279,6 +279,24 @@ def test_quality(spark, docs, empty):
     assert quality_votes.keep_good(docs, labels).columns == docs.columns
 
 
+def test_quality_votes_equal_brute_force(spark):
+    """Neighbours one by one, ties by place in the sample, over the fitted vectors."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    docs = docs.union(docs.filter("doc_id % 3 = 0").selectExpr("doc_id + 100000", "text"))  # copies: equal similarities
+    labels = spark.read.parquet("/root/testdata/sf0.001/labels.parquet").select("doc_id", "quality")
+    labels = labels.union(labels.selectExpr("doc_id + 100000", "quality"))
+    v = quality_votes.fitted(docs, labels)
+    got = {r.doc_id: r.score for r in quality_votes.scored(docs, labels).collect()}
+    texts = {r.doc_id: (r.text or "").encode() for r in docs.collect()}
+    for d, t in list(texts.items())[::7]:
+        x = quality_votes.features(np.frombuffer(t, np.uint8), np.array([0, len(t)]))
+        at = quality_votes._scaled(v._weighted(x) @ v.map).astype(np.float32)[0]
+        near = sorted(((-float(at @ w), k) for k, w in enumerate(v.vectors)))[: v.neighbours]
+        power = [max(-s, 0) ** quality_votes.POWER for s, _ in near]
+        want = sum(p * v.labels[k] for p, (_, k) in zip(power, near, strict=True)) / sum(power) if sum(power) > 1e-9 else v.share
+        assert abs(got[d] - want) < 2e-3, d
+
+
 def test_quality_shares_do_not_depend_on_the_cap(spark):
     made = [(k, " ".join(f"{'bad' if k % 5 == 0 else 'good'}{k * j % 31}" for j in range(9))) for k in range(600)]
     docs = spark.createDataFrame([*made, (1000, "")], "doc_id long, text string")
@@ -287,6 +305,19 @@ def test_quality_shares_do_not_depend_on_the_cap(spark):
     assert abs(all_of_them.score - capped.score) < 0.1 and all_of_them.predicted == capped.predicted == 1
 
 
+def test_frequent_words(spark):
+    rng = np.random.default_rng(4)
+    words = [(int(w), int(n)) for w, n in zip(rng.integers(-(1 << 63), 1 << 63, 3000), rng.zipf(1.5, 3000), strict=True)]
+    words += [(int(w), 2) for w in rng.integers(-(1 << 63), 1 << 63, 500)]
+    tallies = spark.createDataFrame(words, "word long, n long").persist()
+    for most in (0, 1, 50, 700, 3400, 5000):
+        got = [tuple(r) for r in recurrent_lm.frequent(tallies, most).collect()]
+        assert len(got) <= most and len(got) >= min(most, len(words)) * 0.8 - 30
+        left = set(words) - set(got)
+        if got and left:  # a step is a sixty-fourth of a doubling
+            assert min(n for _, n in got) >= max(n for _, n in left) * 2 ** (-1 / 64)
+
+
 def test_language_model(docs, empty):
     got = recurrent_lm.scored(docs, epochs=1).collect()
     tokens = [[*words(t, fold=True), None] for _, t, _ in ROWS]

@@ -42,11 +42,19 @@ def ids_of(enc: tiktoken.Encoding, text: str) -> list[int]:
     return out + enc.encode_ordinary(text[at:]) if at else enc.encode_ordinary(text)
 
 
+def sure(before: str, after: str) -> bool:
+    """Whether a match surely starts between these characters; not all such places, but most that texts have."""
+    return before.isalpha() and not after.isalpha() or after == " " and not before.isspace()
+
+
 def first_cut(text: str, at: int, grow: int = 32) -> int:
-    """The first cut at or after `at`, looked for in windows that double; len(text) if there is none.
+    """A first cut at or after `at`, looked for nearby and then in windows that double; len(text) if there is none.
     A cut needs the characters on both of its sides, so 0 is none."""
     n, size = len(text), grow
     at = max(at, 1)
+    for k in range(at, min(n, at + grow)):
+        if sure(text[k - 1], text[k]):
+            return k
     while at < n:
         if m := CUT.search(text, at, min(n, at + size)):
             if m.start() < n:
@@ -58,8 +66,11 @@ def first_cut(text: str, at: int, grow: int = 32) -> int:
 
 
 def last_cut(text: str, grow: int = 32) -> int:
-    """The last cut inside text, looked for in windows that double; 0 if there is none."""
+    """A last cut inside text, looked for near its end and then in windows that double; 0 if there is none."""
     end, size = len(text), grow
+    for k in range(end - 1, max(0, end - grow), -1):
+        if sure(text[k - 1], text[k]):
+            return k
     while end > 1:
         low, last = max(1, end - size), 0
         for m in CUT.finditer(text, low, min(len(text), end + 1)):
