@@ -7,7 +7,7 @@ different characters, telling and harmless words before it, an assignment before
 
 The transition model is of first order over character classes and counted from the labelled findings. The forest grows level by
 level from counts of (tree, node, feature, bin, label): each level's splits are joined to the findings, which
-are only ever aggregated; the driver sees the counts, whose number is fixed by TREES, DEPTH and BINS. It becomes nested CASE expressions.
+are only ever aggregated; the driver sees the counts, whose number is fixed by TREES, DEPTH and BINS. It becomes arrays of nodes that a higher-order function walks.
 
 Labelled findings are a table (candidate, before, after, label). Rows whose hash is divisible by HELD_OUT teach nothing; report() gives precision
 and recall on them. Without a table of the user's, training_findings() takes two sources. made_findings() writes MADE rows by rule: keys,
@@ -122,6 +122,7 @@ def made_findings(spark: SparkSession, n: int = MADE) -> DataFrame:
         pick("kind", ["postgres", "https", "ftp", "amqp"]), pick("mark", ["!", "$", "#", "", "."]), pick("fill", ["-", "=", "_", "x", "0", "A", "ab"]), draw("year", 9000).alias("year"), draw("more", 20).alias("more"),
         F.lpad(F.abs(F.xxhash64("id")).cast("string"), 19, "7").alias("number"),
     )
+    drawn, at = common.stored(drawn, "drawn")
     c = F.col
     hexa, mixed, word = (lambda m: F.substring("hex", 1, m)), (lambda m: F.substring("mixed", 1, m)), (lambda k: c(f"w{k}"))
     prose, name, cold, quote = F.concat_ws(" ", "w4", "w3", "w0", F.lit("")), F.concat("name", "is"), c("harmless"), c("quote")
@@ -142,10 +143,12 @@ def made_findings(spark: SparkSession, n: int = MADE) -> DataFrame:
     ]
 
     out = None
-    for at, case in reversed(list(enumerate(cases))):
+    for k, case in reversed(list(enumerate(cases))):
         one = F.struct(*((x if isinstance(x, Column) else F.lit(x)).alias(n) for n, x in zip(("candidate", "before", "after", "label"), case, strict=True)))
-        out = F.when(F.col("id") % len(cases) == at, one).otherwise(one if out is None else out)
-    return drawn.select(out.alias("x")).select("x.*")
+        out = F.when(F.col("id") % len(cases) == k, one).otherwise(one if out is None else out)
+    made, _ = common.stored(drawn.select(out.alias("x")).select("x.*"), "made")
+    common.drop(spark, at)
+    return made
 
 
 def plain_findings(docs: DataFrame, n: int = PLAIN) -> DataFrame:
@@ -170,19 +173,39 @@ class Forest:
     def __init__(self, trees: list[dict[int, tuple]], ratios: dict[str, float]):
         self.trees, self.ratios = trees, ratios
 
+    def _tables(self) -> tuple[list[int], list[float], list[float]]:
+        """Of all trees, node by node in one row of 2**(depth + 1) cells a tree: the feature asked, its threshold, and the value. What is
+        below a leaf goes left and has the leaf's value."""
+        wide = 2 << self.depth
+        ask, edge, value = [0] * (wide * len(self.trees)), [float("inf")] * (wide * len(self.trees)), [0.0] * (wide * len(self.trees))
+        for t, tree in enumerate(self.trees):
+            for k in range(1, wide):
+                what = tree.get(k)
+                if what is None or what[0] == "leaf":
+                    value[t * wide + k] = what[1] if what else value[t * wide + k // 2]
+                else:
+                    ask[t * wide + k], edge[t * wide + k] = FEATURES.index(what[1]), what[2]
+        return ask, edge, value
+
+    @property
+    def depth(self) -> int:
+        return max(k.bit_length() for tree in self.trees for k in tree) - 1
+
     def probability(self, f) -> Column:
         """Mean of the trees' leaves; f(name) gives a feature's column."""
+        ask, edge, value = (F.lit(x) for x in self._tables())
+        wide = 2 << self.depth
+        values = F.array(*(f(n) for n in FEATURES))
 
-        def grow(tree: dict[int, tuple], node: int) -> Column:
-            what = tree[node]
-            if what[0] == "leaf":
-                return F.lit(what[1])
-            return F.when(f(what[1]) <= F.lit(what[2]), grow(tree, 2 * node)).otherwise(grow(tree, 2 * node + 1))
+        def leaf(t: Column) -> Column:
+            def down(node: Column, _: Column) -> Column:
+                at = t * wide + node + 1
+                return node * 2 + (F.element_at(values, F.element_at(ask, at) + 1) > F.element_at(edge, at)).cast("int")
 
-        total = None
-        for tree in self.trees:
-            total = grow(tree, 1) if total is None else total + grow(tree, 1)
-        return F.round(total / len(self.trees), 6)
+            node = F.aggregate(F.sequence(F.lit(1), F.lit(self.depth)), F.lit(1), down) if self.depth else F.lit(1)
+            return F.element_at(value, t * wide + node + 1)
+
+        return F.round(F.aggregate(F.sequence(F.lit(0), F.lit(len(self.trees) - 1)), F.lit(0.0), lambda total, t: total + leaf(t)) / len(self.trees), 6)
 
     def of(self, values: dict[str, float]) -> float:
         """The same for one finding's values, in Python; for tests."""
