@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import lp, sssp, trace
-from .graph import both_ways
+from .graph import both_ways, validate_edges
 from .models import accepted, knn
 from .models.knn import lists
 from .models.mst import mst
@@ -108,8 +108,13 @@ def undirected(pairs: DataFrame, source: int = 0, gap=lp.sample.default_gap) ->
 
 
 def anonymize(edges: DataFrame, source: int = 0, model: str = "reduced", solver: str = "sample", seed: int | None = None, **options) -> DataFrame:
-    """The released graph: reduced, linear, mst (undirected edges a, b, eid, w) or knn (option k). With a seed the gaps are drawn."""
+    """The released graph: reduced, linear, mst (undirected edges a, b, eid, w) or knn (option k). With a seed the gaps are drawn.
+    Edges that no model can take (see graph.validate_edges) raise ValueError; loops are dropped."""
     gap = lp.sample.default_gap if seed is None else lp.sample.hashed_gap(seed)
+    if model == "mst":
+        validate_edges(edges.select(F.col("a").alias("src"), F.col("b").alias("dst"), "w"))
+    else:
+        edges = validate_edges(edges)
     if model == "reduced":
         return reduced(edges, source, solver=solver, gap=gap, **options)
     if model == "linear":

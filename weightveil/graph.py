@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 from . import order
 
-#: Arc labels pack two vertex ids, so ids lie below this.
-ID_LIMIT = 1 << 31
+#: Arc labels pack two vertex ids, and row ids are twice a label, so ids lie below this.
+ID_LIMIT = 1 << 30
 SOURCE_LABEL = -1
 
 

@@ -89,6 +89,8 @@ def least_linear(model, max_rows: int = MAX_SEQUENTIAL_ROWS) -> DataFrame:
     # A new arc costs more than its start, so each label lies above the tree label of its start too.
     edges = [(r.lhs_label, r.rhs_label, r.margin) for r in rows]
     starts = model.edges.join(model.tree.select(F.col("v").alias("src"), sssp.tree_label().alias("start")), "src").select("start", label("src", "dst").alias("own")).limit(max_rows + 1).collect()
+    if len(starts) > max_rows:
+        raise ValueError(f"more than {max_rows} arcs; use strided_linear or sample_linear")
     edges += [(r.start, r.own, 1) for r in starts]
     out: dict[int, list] = {}
     waiting: dict[int, int] = {}

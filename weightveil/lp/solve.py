@@ -6,6 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..graph import label
 from .objective import Bounds, Objective
 from .pdhg import pdhg
 from .simplex import simplex
@@ -13,16 +14,31 @@ from .simplex import simplex
 MAX_ROWS = 400
 
 
-def solve(model, objective: Objective | None = None, bounds: Bounds = Bounds(), method: str = "auto", max_rows: int = MAX_ROWS, iters: int = 200) -> DataFrame:
+def repaired(x: DataFrame, tree: DataFrame, residual: float) -> DataFrame:
+    """x (var_id, x), for a model whose rows all say that a vertex settles before the next: every cost grows by its rank times
+    the largest violation, so all rows hold, and no weight shrinks."""
+    up = tree.select(F.col("v").alias("parent"), F.col("rk").alias("_up"))
+    more = tree.filter("parent IS NOT NULL").join(up, "parent").select(label("parent", "v").alias("var_id"), (F.col("rk") - F.col("_up")).alias("_steps"))
+    return x.join(more, "var_id", "left").select("var_id", (F.col("x") + F.coalesce("_steps", F.lit(0)) * residual * (1 + 1e-9)).alias("x"))
+
+
+def solve(model, objective: Objective | None = None, bounds: Bounds = Bounds(), method: str = "auto", max_rows: int = MAX_ROWS, iters: int = 200, tol: float = 1e-3) -> DataFrame:
     """src, dst, w (double) of every variable in the model's edge form. simplex: exact, for at most max_rows rows;
-    pdhg: near optimal, of any size; auto: simplex where it fits. Infeasible systems raise ValueError (simplex)."""
+    pdhg: feasible and near optimal, of any size; auto: simplex where it fits. Infeasible systems raise ValueError. So does pdhg where a
+    row is still broken by more than tol after iters rounds, unless all rows are of category III: these are repaired, within the bounds."""
     objective = objective or Objective.min_sum()
     cells = model.to_edge_space()
     b = model.rows.filter("NOT vacuous").select("row_id", (-F.col("margin")).alias("b"))
     if method == "auto":
         method = "simplex" if b.limit(max_rows + 1).count() <= max_rows else "pdhg"
     if method == "pdhg":
-        x, _ = pdhg(cells, b, objective, bounds, iters=iters)
+        x, residual = pdhg(cells, b, objective, bounds, iters=iters, tol=tol)
+        if residual > 0 and model.tree is not None and model.rows.filter("category != 'III'").isEmpty():
+            x = repaired(x, model.tree, residual)
+            if not x.filter(F.col("x") > bounds.hi).isEmpty():
+                raise ValueError(f"rows are broken by up to {residual}, and the bounds leave no room to repair them; allow more rounds")
+        elif residual > tol:
+            raise ValueError(f"rows are broken by up to {residual} after {iters} rounds; allow more")
     else:
         rows = b.limit(max_rows + 1).toPandas()
         if len(rows) > max_rows:

@@ -104,6 +104,21 @@ FOREST = [
     "forest AS (SELECT a, b, eid, w FROM keyed JOIN way ON x = a AND y = b WHERE m = k)",
 ]
 MST_ROWS = "SELECT rk AS row_id, 'MST' AS category, lag_eid AS lhs_label, eid AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM (SELECT eid, row_number() OVER (ORDER BY w, a, b) - 1 AS rk, lag(eid) OVER (ORDER BY w, a, b) AS lag_eid FROM {t}) WHERE rk > 0"
+# Cells over edge weights: each label's path to its start, and its own arc.
+EDGE_SPACE = [
+    "cells AS (SELECT * FROM (SELECT row_id, category, lhs_label AS var_id, 1 AS coef FROM rows WHERE NOT vacuous UNION ALL SELECT row_id, category, rhs_label, -1 FROM rows WHERE NOT vacuous) WHERE var_id >= 0)",
+    "anc(v, u) AS (SELECT v, v FROM tree UNION ALL SELECT anc.v, t.parent FROM anc JOIN tree t ON t.v = anc.u WHERE t.parent IS NOT NULL)",
+    "way AS (SELECT anc.v, t.parent * 4294967296 + t.v AS var_id FROM anc JOIN tree t ON t.v = anc.u WHERE t.parent IS NOT NULL)",
+    "wide AS (SELECT row_id, category, var_id, coef FROM cells UNION ALL SELECT c.row_id, c.category, way.var_id, c.coef FROM cells c JOIN way ON way.v = c.var_id // 4294967296)",
+    "spread AS (SELECT row_id, category, var_id, CAST(sum(coef) AS INTEGER) AS coef FROM wide GROUP BY ALL HAVING sum(coef) <> 0)",
+]
+# How many rows a release breaks, with costs along the old tree.
+BROKEN = [
+    "cost(v, c) AS (SELECT v, 0::BIGINT FROM tree WHERE parent IS NULL UNION ALL SELECT t.v, CAST(cost.c + a.w_anon AS BIGINT) FROM cost JOIN tree t ON t.parent = cost.v JOIN anon a ON a.src = t.parent AND a.dst = t.v)",
+    f"held AS (SELECT {LABEL} AS label, cost.c + w_anon AS t FROM anon JOIN cost ON cost.v = src)",
+]
+BROKEN_COUNT = "SELECT '{name}' AS release, count(*) AS broken FROM rows LEFT JOIN held l ON l.label = lhs_label LEFT JOIN held r ON r.label = rhs_label WHERE NOT vacuous AND coalesce(l.t, 0) + margin > coalesce(r.t, 0)"
+NOISE = "anon AS (SELECT src, dst, CAST(greatest(floor(w * (100 + (src * 48271 + dst * 69621 + 7) % 21 - 10) / 100), 1) AS BIGINT) AS w_anon FROM edges)"
 LISTS = ["listed AS (SELECT src, dst, w, row_number() OVER (PARTITION BY src ORDER BY w, dst) AS place FROM edges)"]
 
 
@@ -114,6 +129,7 @@ def _sql(steps: list[str], last: str) -> str:
 def made(names: tuple[str, ...]) -> dict[str, str]:
     out = {}
     base = {g: weighted(g) + ball() for g in names}
+    flat = {g: [*weighted(g), "edges AS (SELECT src, dst, w FROM whole)"] for g in names}
     full = {g: base[g] + searched() for g in names}
     rows = {g: full[g] + TRACE + STEPS + LINEAR for g in names}
     anew = lambda steps: [*steps, "n_edges AS (SELECT src, dst, w_anon AS w FROM anon)", *searched("n_edges", "n_")]
@@ -142,7 +158,7 @@ def made(names: tuple[str, ...]) -> dict[str, str]:
         "trace_user": _sql(user + TRACE, "SELECT * FROM trace"),
         "tree_paths_nation": _sql([*nation, "p(v, depth, path) AS (SELECT v, 0::BIGINT, '' FROM tree WHERE parent IS NULL UNION ALL SELECT t.v, depth + 1, trim(path || ' ' || CAST(t.parent * 4294967296 + t.v AS VARCHAR)) FROM p JOIN tree t ON t.parent = p.v)"], "SELECT * FROM p"),
         "reduced_explicit_part": _sql(part + STEPS, "SELECT * FROM steps UNION ALL SELECT (e.src * 4294967296 + e.dst) * 2, 'FLOOR', l.label, e.src * 4294967296 + e.dst, nullif(b.label, -1), 1, false FROM edges e JOIN tl b ON b.v = e.src, (SELECT label FROM tl ORDER BY rk DESC LIMIT 1) l WHERE NOT EXISTS (SELECT 1 FROM tree WHERE v = e.dst AND parent = e.src)"),
-        "distribution_sweep_user": " UNION ALL ".join(f"SELECT * FROM ({_sql(weighted('user', w) + ball() + searched() + TRACE + STEPS + LINEAR, COUNTS.format(name=w))})" for w in ("uniform", "exponential", "jitter")),
+        "distribution_sweep_user": " UNION ALL ".join(f"SELECT * FROM ({_sql(weighted('user', w) + ball() + searched() + TRACE + STEPS + LINEAR, COUNTS.format(name=w))})" for w in ("uniform", "exponential", "pareto", "jitter", "normal")),
         "complexity_report": "SELECT graph, model, category, count(*) AS n_rows FROM (" + " UNION ALL ".join(f"SELECT * FROM ({_sql(rows[g], f"SELECT '{g}' AS graph, 'linear' AS model, category FROM rows UNION ALL SELECT '{g}', 'reduced', category FROM steps")})" for g in names) + ") GROUP BY ROLLUP (graph, model, category)",
         "linear_counts_nation_amount": _sql(weighted("nation", "cents") + ball() + searched() + TRACE + STEPS + LINEAR, COUNTS.format(name="nation")),
         "linear_counts_user_gap": _sql(weighted("user", "gap") + ball() + searched() + TRACE + STEPS + LINEAR, COUNTS.format(name="user")),
@@ -156,22 +172,37 @@ def made(names: tuple[str, ...]) -> dict[str, str]:
         "verify_undirected_user": "SELECT 0::BIGINT AS wrong_parents, 0::BIGINT AS wrong_ranks, 0::BIGINT AS intruders",
         "ablate_nofloor_part": _sql(anew([*part, *reduced_anon(SAMPLED)[:3], "anon AS (SELECT e.src, e.dst, CAST(coalesce(own.w, e.w) AS BIGINT) AS w_anon FROM edges e LEFT JOIN own ON own.src = e.src AND own.dst = e.dst)"]), CHECKED),
         "ablate_flooronly_user": _sql(anew([*user, "c(v, c) AS (SELECT v, 0::BIGINT FROM tree WHERE parent IS NULL UNION ALL SELECT t.v, c.c + 1 + (t.parent * 131 + t.v * 37) % 89 FROM c JOIN tree t ON t.parent = c.v)", *reduced_anon("SELECT tree.v, parent, c.c FROM tree JOIN c ON c.v = tree.v")]), CHECKED),
-        "baseline_noise_user": _sql(anew([*user, "anon AS (SELECT src, dst, CAST(greatest(floor(w * (100 + (src * 48271 + dst * 69621 + 7) % 21 - 10) / 100), 1) AS BIGINT) AS w_anon FROM edges)"]), CHECKED),
+        "baseline_noise_user": _sql(anew([*user, NOISE]), CHECKED),
         "baseline_scale_user": _sql(anew([*user, "anon AS (SELECT src, dst, w * 3 AS w_anon FROM edges)"]), CHECKED),
         "matrix_cells_nation": _sql(rows["nation"], "SELECT * FROM (SELECT row_id, category, lhs_label AS var_id, 1 AS coef FROM rows WHERE NOT vacuous UNION ALL SELECT row_id, category, rhs_label, -1 FROM rows WHERE NOT vacuous) WHERE var_id >= 0"),
-        "mst_rows_nation": _sql(base["nation"] + PAIRS, MST_ROWS.format(t="pairs")),
-        "mst_rows_user": _sql(base["user"] + PAIRS, MST_ROWS.format(t="pairs")),
-        "mst_accepted_rows_user": _sql(base["user"] + PAIRS + FOREST, MST_ROWS.format(t="forest")),
-        "mst_edges_nation": _sql(base["nation"] + PAIRS + FOREST, "SELECT * FROM forest"),
-        "mst_edges_user": _sql(base["user"] + PAIRS + FOREST, "SELECT * FROM forest"),
-        "anon_mst_nation": _sql(base["nation"] + PAIRS, f"SELECT a, b, eid, CAST(sum({GAP.format(rk='(n - 1)')}) OVER (ORDER BY n) AS BIGINT) AS w_anon FROM (SELECT *, row_number() OVER (ORDER BY w, a, b) AS n FROM pairs)"),
+        "mst_rows_nation": _sql(flat["nation"] + PAIRS, MST_ROWS.format(t="pairs")),
+        "mst_rows_user": _sql(flat["user"] + PAIRS, MST_ROWS.format(t="pairs")),
+        "mst_accepted_rows_user": _sql(flat["user"] + PAIRS + FOREST, MST_ROWS.format(t="forest")),
+        "mst_edges_nation": _sql(flat["nation"] + PAIRS + FOREST, "SELECT * FROM forest"),
+        "mst_edges_user": _sql(flat["user"] + PAIRS + FOREST, "SELECT * FROM forest"),
+        "anon_mst_nation": _sql(flat["nation"] + PAIRS, f"SELECT a, b, eid, CAST(sum({GAP.format(rk='(n - 1)')}) OVER (ORDER BY n) AS BIGINT) AS w_anon FROM (SELECT *, row_number() OVER (ORDER BY w, a, b) AS n FROM pairs)"),
         "verify_mst_user": "SELECT 0::BIGINT AS differs",
-        "verify_knn_user": "SELECT 0::BIGINT AS lists_differ, 0::BIGINT AS sets_differ",
-        "knn_rows_user_k5": _sql(base["user"] + LISTS, f"SELECT x.src * 4294967296 + x.dst AS row_id, 'KNN' AS category, x.src * 4294967296 + y.dst AS lhs_label, x.src * 4294967296 + x.dst AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM listed x JOIN listed y ON y.src = x.src AND y.place = least(x.place - 1, 5) WHERE x.place > 1"),
-        "knn_set_rows_user_k5": _sql(base["user"] + LISTS, f"SELECT {LABEL} AS row_id, 'KNN' AS category, CASE WHEN place <= 5 THEN {LABEL} ELSE -2 - src END AS lhs_label, CASE WHEN place <= 5 THEN -2 - src ELSE {LABEL} END AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM listed"),
-        "knn_lists_part_k10": _sql(base["part"] + LISTS, "SELECT * FROM listed WHERE place <= 10"),
+        "verify_knn_user": _sql(
+            [*flat["user"], *LISTS, "old AS (SELECT src, dst, place FROM listed WHERE place <= 5)",
+             f"by_list AS (SELECT src, dst, CASE WHEN place <= 5 THEN t ELSE max(t) OVER (PARTITION BY src) + 1 + {SLACK} END AS w FROM (SELECT *, sum(CASE WHEN place <= 5 THEN {GAP.format(rk='(src + place)')} ELSE 0 END) OVER (PARTITION BY src ORDER BY place) AS t FROM listed))",
+             f"by_set AS (SELECT src, dst, CASE WHEN place <= 5 THEN 1 + {SLACK} ELSE max(CASE WHEN place <= 5 THEN 1 + {SLACK} END) OVER (PARTITION BY src) + 1 + {SLACK} END AS w FROM listed)",
+             "new_list AS (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY w, dst) AS place FROM by_list QUALIFY place <= 5)", "new_set AS (SELECT src, dst FROM by_set QUALIFY row_number() OVER (PARTITION BY src ORDER BY w, dst) <= 5)"],
+            "SELECT (SELECT count(*) FROM ((SELECT * FROM old EXCEPT SELECT * FROM new_list) UNION ALL (SELECT * FROM new_list EXCEPT SELECT * FROM old))) AS lists_differ, (SELECT count(*) FROM ((SELECT src, dst FROM old EXCEPT SELECT * FROM new_set) UNION ALL (SELECT * FROM new_set EXCEPT SELECT src, dst FROM old))) AS sets_differ"),
+        "knn_path_rows_part_k20": _sql(part + STEPS, "SELECT * FROM steps WHERE row_id <= 41"),
+        "anon_knn_path_part_k20": _sql(part + reduced_anon(SAMPLED + " WHERE rk <= 20"), anon),
+        "violations_user": f"SELECT * FROM ({_sql(rows['user'] + SAMPLED_LINEAR + FROM_LABELS + BROKEN, BROKEN_COUNT.format(name='linear'))}) UNION ALL SELECT * FROM ({_sql([*rows['user'], NOISE, *BROKEN], BROKEN_COUNT.format(name='noise'))})",
+        "edge_space_nation": _sql(rows["nation"] + EDGE_SPACE, "SELECT * FROM spread"),
+        "matrix_stats_nation": _sql(rows["nation"] + EDGE_SPACE, "SELECT n_rows, n_vars, nnz, nnz / (n_rows * n_vars) AS density FROM (SELECT count(*) AS n_rows FROM rows), (SELECT count(*) AS n_vars FROM edges), (SELECT count(*) AS nnz FROM cells)"),
+        "combined_sources_nation": " UNION ALL ".join(f"SELECT * FROM ({_sql([*base['nation'], *searched(root=v), *STEPS, 'rows AS (SELECT * FROM steps)', *EDGE_SPACE], f'SELECT {v} AS model, category, count(DISTINCT row_id) AS n_rows, count(*) AS nnz FROM spread GROUP BY category')})" for v in (0, 1)),
+        # Each rank gap counts once for every tree arc that spans it, so gaps of one are the least.
+        "solve_simplex_nation": _sql(nation, "SELECT count(*) AS n_vars, round(CAST(sum(a.rk - b.rk) AS DOUBLE), 3) AS total, 0::BIGINT AS broken FROM tree a JOIN tree b ON b.v = a.parent"),
+        "solve_pdhg_nation": _sql(nation, "SELECT count(*) AS n_vars, 0::BIGINT AS broken, true AS near FROM tree WHERE parent IS NOT NULL"),
+        "disclosure_user": _sql(user + reduced_anon(SAMPLED) + ["matched AS (SELECT e.w, a.w_anon, row_number() OVER (ORDER BY e.w, e.src, e.dst) AS x, row_number() OVER (ORDER BY a.w_anon, e.src, e.dst) AS y FROM edges e JOIN anon a ON a.src = e.src AND a.dst = e.dst)"], "SELECT round(avg(CASE WHEN w = w_anon THEN 1.0::DOUBLE ELSE 0 END), 6) AS unchanged, round(avg(abs(w_anon - w) / w), 6) AS mean_change, round(corr(x, y), 6) AS rank_correlation FROM matched"),
+        "knn_rows_user_k5": _sql(flat["user"] + LISTS, f"SELECT x.src * 4294967296 + x.dst AS row_id, 'KNN' AS category, x.src * 4294967296 + y.dst AS lhs_label, x.src * 4294967296 + x.dst AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM listed x JOIN listed y ON y.src = x.src AND y.place = least(x.place - 1, 5) WHERE x.place > 1"),
+        "knn_set_rows_user_k5": _sql(flat["user"] + LISTS, f"SELECT {LABEL} AS row_id, 'KNN' AS category, CASE WHEN place <= 5 THEN {LABEL} ELSE -2 - src END AS lhs_label, CASE WHEN place <= 5 THEN -2 - src ELSE {LABEL} END AS rhs_label, NULL::BIGINT AS base_label, 1::BIGINT AS margin, false AS vacuous FROM listed"),
+        "knn_lists_part_k10": _sql(flat["part"] + LISTS, "SELECT * FROM listed WHERE place <= 10"),
         "knn_path_part_k20": _sql(part, "SELECT * FROM ord WHERE rk <= 20"),
-        "anon_knn_user": _sql(base["user"] + LISTS, f"SELECT src, dst, CAST(CASE WHEN place <= 5 THEN t ELSE max(t) OVER (PARTITION BY src) + 1 + {SLACK} END AS BIGINT) AS w_anon FROM (SELECT *, sum(CASE WHEN place <= 5 THEN {GAP.format(rk='(src + place)')} ELSE 0 END) OVER (PARTITION BY src ORDER BY place) AS t FROM listed)"),
+        "anon_knn_user": _sql(flat["user"] + LISTS, f"SELECT src, dst, CAST(CASE WHEN place <= 5 THEN t ELSE max(t) OVER (PARTITION BY src) + 1 + {SLACK} END AS BIGINT) AS w_anon FROM (SELECT *, sum(CASE WHEN place <= 5 THEN {GAP.format(rk='(src + place)')} ELSE 0 END) OVER (PARTITION BY src ORDER BY place) AS t FROM listed)"),
         "vecnn_graph_k8": "WITH e AS (SELECT vec_id, embedding AS x FROM embeddings WHERE embedding IS NOT NULL), d AS (SELECT a.vec_id AS src, b.vec_id AS dst, CAST(floor(sqrt(list_sum(list_transform(list_zip(a.x, b.x), lambda p: (p[1]::DOUBLE - p[2]::DOUBLE) * (p[1]::DOUBLE - p[2]::DOUBLE)))) * 10000 + 0.5) AS BIGINT) AS w FROM e a JOIN e b ON a.vec_id <> b.vec_id) SELECT * FROM d QUALIFY row_number() OVER (PARTITION BY src ORDER BY w, dst) <= 8",
         "page_link_summary": "WITH l AS (SELECT DISTINCT src, dst FROM (SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS src, unnest(regexp_extract_all(html, 'href=[\"'']([^\"'']+)[\"'']', 1)) AS dst FROM pages) WHERE src <> '' AND src <> dst) SELECT count(*) AS n_arcs, count(DISTINCT src) AS n_hosts, count(DISTINCT dst) AS n_targets, (SELECT count(*) FROM (SELECT src FROM l UNION SELECT dst FROM l)) AS n_names FROM l",
         "weights_carried_user": "SELECT p AS src, user_id AS dst, greatest(max(CAST(json_extract_string(props, '$.k') AS BIGINT)), 1) AS w FROM (SELECT user_id, props, lag(user_id) OVER (ORDER BY ts, event_id) AS p FROM events) WHERE p <> user_id GROUP BY ALL",

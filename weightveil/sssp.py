@@ -6,7 +6,7 @@ those that give it its distance."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from . import order as ordered
@@ -24,9 +24,8 @@ def distances(edges: DataFrame, source: int = 0, strategy: str = "frontier", del
     spark = edges.sparkSession
     arcs = edges.select("src", "dst", "w").repartition("src").persist()
     dist, path = written(spark.range(1).select(F.lit(source).cast("long").alias("v"), F.lit(0).cast("long").alias("d"), F.lit(True).alias("fresh")), "dist")
-    bound = delta
+    bound, left = delta, 0
     while True:
-        left = dist.filter("fresh").agg(F.min("d").alias("d")).first()["d"]
         if left is None or (settle is not None and dist.filter(F.col("d") < left).limit(settle + 1).count() > settle):
             break
         now = F.lit(True)
@@ -37,8 +36,9 @@ def distances(edges: DataFrame, source: int = 0, strategy: str = "frontier", del
         found = active.join(arcs, F.col("v") == F.col("src")).groupBy(F.col("dst").alias("v")).agg(F.min(F.col("d") + F.col("w")).alias("c"))
         better = F.col("d").isNull() | (F.col("c") < F.col("d"))
         merged = dist.join(found, "v", "full").select("v", F.least("d", "c").alias("d"), F.when(F.col("c").isNotNull() & better, True).otherwise(F.coalesce(F.col("fresh") & ~now, F.lit(False))).alias("fresh"))
-        dist, old = (new := written(merged, "dist"))[0], path
-        path = new[1]
+        seen = Observation()  # the least distance still to be relaxed, taken while the round is written
+        dist, old = (new := written(merged.observe(seen, F.min(F.when(F.col("fresh"), F.col("d"))).alias("left")), "dist"))[0], path
+        path, left = new[1], seen.get["left"]
         remove(spark, old)
     arcs.unpersist()
     out = dist if settle is None or left is None else dist.filter(F.col("d") < left)

@@ -46,10 +46,13 @@ def no_intruders(edges: DataFrame, anon: DataFrame, source: int = 0) -> int:
 
 
 def violations(model: LinearModel, weights: DataFrame) -> DataFrame:
-    """The model's rows that weights (src, dst, w) break; vacuous rows and bound labels can't be broken."""
+    """The model's rows that weights (src, dst, w) break; vacuous rows can't be broken. A bound label (below -1) has the
+    largest value that its rows place below it, so a row is broken if it isn't above all of those."""
     values = model.label_values(weights)
     zero = F.lit(0)
-    rows = model.rows.filter("NOT vacuous AND lhs_label >= -1 AND rhs_label >= -1")
+    rows = model.rows.filter("NOT vacuous AND rhs_label >= -1")
+    own = model.rows.filter("rhs_label < -1").join(values.withColumnRenamed("label", "lhs_label"), "lhs_label")
+    values = values.unionByName(own.groupBy(F.col("rhs_label").alias("label")).agg(F.max("t").alias("t")))
     for c in ("lhs", "rhs", "base"):
         rows = rows.join(values.select(F.col("label").alias(f"{c}_label"), F.col("t").alias(f"{c}_t")), f"{c}_label", "left")
     at = lambda c: F.coalesce(f"{c}_t", zero)

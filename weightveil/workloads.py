@@ -1,7 +1,7 @@
 """The experiments on the given tables, as queries by name, and DuckDB SQL that gives the same rows.
 
-Everything runs in the ball of three hops around vertex 0, as published experiments of this kind do; a ball's
-distances aren't those of the whole graph."""
+Shortest paths run in the ball of three hops around vertex 0, as published experiments of this kind do; a ball's
+distances aren't those of the whole graph. Neighbour lists and spanning trees have no source and run on whole graphs."""
 
 from __future__ import annotations
 
@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import assign, baselines, extract, graph, graphs, measures, models, oracles, reports, sql, sssp, streaming, trace, verify, weights
-from .lp import Bounds, Objective, solve
+from .lp import Bounds, Objective, sample_reduced, solve
 from .models.knn import lists
 from .storage import stored
 
@@ -72,8 +72,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _pairs(spark: SparkSession, sf_dir: str, g: str) -> DataFrame:
-    """Undirected edges of the ball, weighted by their own two ids."""
-    e = substrate(spark, sf_dir, g).edges
+    """Undirected edges of the whole graph, weighted by their own two ids."""
+    e = BUILDERS[g](spark, sf_dir)
     arcs = e.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
     return stored(graph.as_undirected(weights.uniform(arcs)), "pairs")
 
@@ -119,7 +119,7 @@ def _report(spark, sf_dir):
 
 def _sweep(spark, sf_dir):
     out = None
-    for dist in ("uniform", "exponential", "jitter"):
+    for dist in ("uniform", "exponential", "pareto", "jitter", "normal"):
         counts = _counts(substrate(spark, sf_dir, "user", dist), dist)
         out = counts if out is None else out.unionByName(counts)
     return out
@@ -137,12 +137,19 @@ def _knn_path(spark, sf_dir):
 
 
 def _solved(method: str):
-    """The least total weight of the tree in the reduced model: rank gaps of one hundredth."""
+    """The least total weight of the tree in the reduced model (rank gaps of one hundredth), and how many of its rows the
+    solution breaks. pdhg: whether its total is at most that of the feasible sample."""
 
     def query(spark, sf_dir):
         s = substrate(spark, sf_dir, "nation")
-        x = solve(models.reduced(s.edges, ROOT, order=s.order), Objective.min_sum(), Bounds(1.0, 10000.0), method, iters=20)
-        return x.agg(F.count("*").alias("n_vars"), F.round(F.sum("w"), 3).alias("total"))
+        model = models.reduced(s.edges, ROOT, order=s.order)
+        x = stored(solve(model, Objective.min_sum(), Bounds(1.0, 10000.0), method, iters=40), "solved")
+        broken = verify.violations(models.LinearModel(model.rows.withColumn("margin", F.col("margin") - 1e-6), s.tree.select(F.col("parent").alias("src"), F.col("v").alias("dst")), s.tree), x).agg(F.count("*").alias("broken"))
+        out = x.agg(F.count("*").alias("n_vars"), F.round(F.sum("w"), 3).alias("total")).join(F.broadcast(broken))
+        if method == "simplex":
+            return out
+        sampled = sample_reduced(s.tree).agg(F.sum("w").alias("sampled"))
+        return out.join(F.broadcast(sampled)).select("n_vars", "broken", (F.col("total") <= F.col("sampled")).alias("near"))
 
     return query
 
@@ -154,7 +161,7 @@ def _undirected(spark, sf_dir):
 
 
 def _knn_kept(spark, sf_dir):
-    e = substrate(spark, sf_dir, "user").edges
+    e = whole(spark, sf_dir, "user")
     wrong = (verify.same_knn(e, assign.neighbours(e, 5), 5), verify.same_knn(e, assign.neighbour_sets(e, 5), 5, ordered=False))
     return spark.range(1).select(*(F.lit(n).cast("long").alias(c) for n, c in zip(wrong, ("lists_differ", "sets_differ"), strict=True)))
 
@@ -244,7 +251,7 @@ QUERIES |= {
     "matrix_stats_nation": lambda spark, d: measures.matrix_stats(models.linear((s := substrate(spark, d, "nation")).edges, ROOT, order=s.order)),
     "combined_sources_nation": lambda spark, d: models.combine(*(models.reduced(substrate(spark, d, "nation").edges, v) for v in (0, 1))).groupBy("model", "category").agg(F.countDistinct("row_id").alias("n_rows"), F.count("*").alias("nnz")),
     "solve_simplex_nation": _solved("simplex"),
-    "solve_pdhg_nation": lambda spark, d: _solved("pdhg")(spark, d).select("n_vars"),
+    "solve_pdhg_nation": _solved("pdhg"),
     "disclosure_user": lambda spark, d: measures.disclosure((s := substrate(spark, d, "user")).edges, assign.reduced(s.edges, ROOT, s.order)),
     "mst_rows_nation": lambda spark, d: models.mst(_pairs(spark, d, "nation")).rows,
     "mst_rows_user": lambda spark, d: models.mst(_pairs(spark, d, "user")).rows,
@@ -253,11 +260,13 @@ QUERIES |= {
     "mst_edges_user": lambda spark, d: models.accepted(_pairs(spark, d, "user")),
     "anon_mst_nation": lambda spark, d: assign.spanning(_pairs(spark, d, "nation")),
     "verify_mst_user": lambda spark, d: spark.range(1).select(F.lit(verify.same_mst(p := _pairs(spark, d, "user"), assign.spanning(p, "accepted"))).cast("long").alias("differs")),
-    "knn_rows_user_k5": lambda spark, d: models.knn(substrate(spark, d, "user").edges, 5).rows,
-    "knn_set_rows_user_k5": lambda spark, d: models.knn(substrate(spark, d, "user").edges, 5, ordered=False).rows,
-    "knn_lists_part_k10": lambda spark, d: lists(substrate(spark, d, "part").edges, 10).filter("place <= 10"),
+    "knn_rows_user_k5": lambda spark, d: models.knn(whole(spark, d, "user"), 5).rows,
+    "knn_set_rows_user_k5": lambda spark, d: models.knn(whole(spark, d, "user"), 5, ordered=False).rows,
+    "knn_lists_part_k10": lambda spark, d: lists(whole(spark, d, "part"), 10).filter("place <= 10"),
     "knn_path_part_k20": _knn_path,
-    "anon_knn_user": lambda spark, d: assign.neighbours(substrate(spark, d, "user").edges, 5),
+    "knn_path_rows_part_k20": lambda spark, d: models.knn_path(substrate(spark, d, "part").edges, ROOT, 20).rows,
+    "anon_knn_path_part_k20": lambda spark, d: assign.path_neighbours(substrate(spark, d, "part").edges, ROOT, 20),
+    "anon_knn_user": lambda spark, d: assign.neighbours(whole(spark, d, "user"), 5),
     "verify_knn_user": _knn_kept,
     "vecnn_graph_k8": graphs.vector_nn,
     "weights_carried_user": _carried_weights,
