@@ -14,35 +14,66 @@ from .graph import label
 from .storage import remove, written
 
 
+#: A frontier of at most this many vertices (16 bytes each) is broadcast to the arcs; a larger one meets them by a shuffle.
+BROADCAST_ROWS = 1 << 21
+#: Rounds after which the improvements of all but the last are merged into one row a vertex.
+MERGE_AFTER = 12
+
+
 def distances(edges: DataFrame, source: int = 0, strategy: str = "frontier", delta: int = 2000, settle: int | None = None) -> DataFrame:
     """v, d for every vertex that source reaches.
 
-    strategy "delta" relaxes only vertices nearer than a bound that grows in steps of delta: fewer wasted
-    relaxations where paths are long. settle=k stops when the k + 1 nearest are final; then only final ones return."""
+    A round relaxes the arcs of the vertices improved last and writes its improvements alone; a vertex's distance so
+    far is the least of its improvements. strategy "delta" relaxes only vertices nearer than a bound that grows in
+    steps of delta: fewer wasted relaxations where paths are long. settle=k stops when the k + 1 nearest are final;
+    then only final ones return."""
     if strategy not in ("frontier", "delta"):
         raise ValueError("strategy must be frontier or delta")
     spark = edges.sparkSession
-    arcs = edges.select("src", "dst", "w").repartition("src").persist()
-    dist, path = written(spark.range(1).select(F.lit(source).cast("long").alias("v"), F.lit(0).cast("long").alias("d"), F.lit(True).alias("fresh")), "dist")
-    bound, left = delta, 0
+    arcs = edges.select("src", "dst", "w").persist()
+    start = spark.range(1).select(F.lit(source).cast("long").alias("v"), F.lit(0).cast("long").alias("d"))
+    log = [written(start, "dist")[1]]
+    bound = delta if strategy == "delta" else None
+
+    def read(paths: list[str]) -> DataFrame:
+        return spark.read.schema("v long, d long").parquet(*paths)
+
+    def best(paths: list[str]) -> DataFrame:
+        return read(paths).groupBy("v").agg(F.min("d").alias("d"))
+
+    def merge(paths: list[str]) -> str:
+        whole = written(best(paths), "dist")[1]
+        for path in paths:
+            remove(spark, path)
+        return whole
+
+    active, n, left = read(log), 1, 0
     while True:
-        if left is None or (settle is not None and dist.filter(F.col("d") < left).limit(settle + 1).count() > settle):
+        if not n:
+            least = bound and best(log).filter(F.col("d") >= bound).agg(F.min("d")).first()[0]
+            if least is None:
+                left = None
+                break
+            low, bound, left = bound, (least // delta + 1) * delta, least
+            active = best(log).filter((F.col("d") >= low) & (F.col("d") < bound))
+            n = active.count()
+        if settle is not None and best(log).filter(F.col("d") < left).limit(settle + 1).count() > settle:
             break
-        now = F.lit(True)
-        if strategy == "delta":
-            bound = max(bound, (left // delta + 1) * delta)
-            now = F.col("d") < bound
-        active = dist.filter(F.col("fresh") & now).select("v", "d")
-        found = active.join(arcs, F.col("v") == F.col("src")).groupBy(F.col("dst").alias("v")).agg(F.min(F.col("d") + F.col("w")).alias("c"))
-        better = F.col("d").isNull() | (F.col("c") < F.col("d"))
-        merged = dist.join(found, "v", "full").select("v", F.least("d", "c").alias("d"), F.when(F.col("c").isNotNull() & better, True).otherwise(F.coalesce(F.col("fresh") & ~now, F.lit(False))).alias("fresh"))
-        seen = Observation()  # the least distance still to be relaxed, taken while the round is written
-        dist, old = (new := written(merged.observe(seen, F.min(F.when(F.col("fresh"), F.col("d"))).alias("left")), "dist"))[0], path
-        path, left = new[1], seen.get["left"]
-        remove(spark, old)
+        front = active.select("v", "d")
+        met = arcs.join(F.broadcast(front) if n <= BROADCAST_ROWS else front, F.col("v") == F.col("src"))
+        none = F.lit(None).cast("long")
+        offers = met.select(F.col("dst").alias("v"), (F.col("d") + F.col("w")).alias("c"), none.alias("d"))
+        both = offers.union(read(log).select("v", none, "d")).groupBy("v").agg(F.min("c").alias("c"), F.min("d").alias("d"))
+        better = both.filter(F.col("c") < F.coalesce("d", F.col("c") + 1)).select("v", F.col("c").alias("d"))
+        seen, now = Observation(), F.col("d") < bound if bound else F.lit(True)
+        log.append(written(better.observe(seen, F.count_if(now).alias("n"), F.min("d").alias("left")), "dist")[1])
+        n, left = seen.get["n"], seen.get["left"]
+        active = read(log[-1:]).filter(now)
+        if len(log) > MERGE_AFTER:
+            log = [merge(log[:-1]), log[-1]]
     arcs.unpersist()
-    out = dist if settle is None or left is None else dist.filter(F.col("d") < left)
-    return out.select("v", "d")
+    out = read([merge(log)])
+    return out if left is None else out.filter(F.col("d") < left)
 
 
 def settle_order(dist: DataFrame) -> DataFrame:
