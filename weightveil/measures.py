@@ -5,8 +5,10 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from .graph import vertices
 from .models import LinearModel
@@ -60,6 +62,49 @@ def timed_solve(path: str, model: LinearModel, solver: Callable[[LinearModel], D
     return solution, time.perf_counter() - began
 
 
+def run_stats(spark: SparkSession, run: Callable[[], object]) -> tuple[object, dict[str, int]]:
+    """What run returns, and what Spark did for it: stages, tasks, bytes shuffled and spilled, the most rows that one
+    task read, milliseconds of executors. Stages that other threads start at the same time count too."""
+    store = spark.sparkContext._jsc.sc().statusStore()
+    none = spark.sparkContext._gateway.new_array(spark.sparkContext._jvm.double, 0)
+
+    def stages() -> list:
+        seq = store.stageList(None, False, False, none, None)
+        return [seq.apply(k) for k in range(seq.size())]
+
+    known = {(s.stageId(), s.attemptId()) for s in stages()}
+    out = run()
+    new = [s for s in stages() if (s.stageId(), s.attemptId()) not in known and s.numCompleteTasks()]
+    most = 0
+    for s in new:
+        tasks = store.taskList(s.stageId(), s.attemptId(), s.numTasks())
+        for k in range(tasks.size()):
+            m = tasks.apply(k).taskMetrics()
+            if m.isDefined():
+                most = max(most, m.get().inputMetrics().recordsRead() + m.get().shuffleReadMetrics().recordsRead())
+    total = {"stages": len(new), "tasks": sum(s.numCompleteTasks() for s in new), "most_rows": most}
+    for name, of in (("shuffled", "shuffleWriteBytes"), ("spilled", "diskBytesSpilled"), ("executor_ms", "executorRunTime")):
+        total[name] = sum(getattr(s, of)() for s in new)
+    return out, total
+
+
+def stored_bytes(spark: SparkSession, path: str) -> int:
+    """Bytes of all files below path."""
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(p).getLength()
+
+
+@F.pandas_udf(DoubleType())
+def rank_corr(a: pd.Series, b: pd.Series) -> float:
+    """An aggregate: the correlation of the ranks of two columns, ties sharing their mean rank; null where a side does not
+    vary or fewer than two rows have both. A group must fit a task: disclosure() ranks whole tables."""
+    kept = a.notna() & b.notna()
+    x, y = a[kept].rank(), b[kept].rank()
+    if len(x) < 2 or x.nunique() < 2 or y.nunique() < 2:
+        return None
+    return float(x.corr(y))
+
+
 def matrix_stats(model: LinearModel, edge_space: bool = False) -> DataFrame:
     """One row: n_rows, n_vars (arcs), nnz, density."""
     cells = model.to_edge_space() if edge_space else model.to_matrix()

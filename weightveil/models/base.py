@@ -23,9 +23,10 @@ class LinearModel:
     edges: DataFrame
     tree: DataFrame | None = None
     name: str = "model"
+    shared: bool = False  # undirected: the two arcs of an edge are one variable
 
     def add(self, rows: DataFrame) -> LinearModel:
-        return LinearModel(self.rows.unionByName(rows.select(*COLUMNS)), self.edges, self.tree, self.name)
+        return LinearModel(self.rows.unionByName(rows.select(*COLUMNS)), self.edges, self.tree, self.name, self.shared)
 
     def union(self, other: LinearModel) -> LinearModel:
         """Rows of both; they must be about the same tree (combine() takes any)."""
@@ -45,13 +46,17 @@ class LinearModel:
         return self.rows.filter("NOT vacuous").select("row_id", "category", F.explode(signs).alias("x")).select("row_id", "category", "x.var_id", "x.coef").filter("var_id IS NOT NULL AND var_id >= 0")
 
     def to_edge_space(self, max_depth: int = 1 << 20) -> DataFrame:
-        """row_id, category, var_id, coef over edge weights; shared beginnings of paths cancel."""
+        """row_id, category, var_id, coef over edge weights; shared beginnings of paths cancel. In a shared model both
+        arcs of an edge go by the id of the one from the lower vertex, so what ties them is in no row."""
         cells = self.to_matrix()
         if self.tree is None:
             return cells
         start = (F.col("var_id") / (1 << 32)).cast("long")
         paths = sssp.paths(self.tree, max_depth).withColumnRenamed("v", "_v")
         wide = cells.withColumn("_v", start).join(paths, "_v").select("row_id", "category", "coef", F.explode(F.concat("path", F.array("var_id"))).alias("var_id"))
+        if self.shared:
+            end = F.col("var_id") - start * (1 << 32)
+            wide = wide.withColumn("var_id", label(F.least(start, end), F.greatest(start, end)))
         return wide.groupBy("row_id", "category", "var_id").agg(F.sum("coef").cast("int").alias("coef")).filter("coef != 0")
 
     def write(self, path: str, format: str = "parquet") -> None:

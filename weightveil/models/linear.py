@@ -11,9 +11,8 @@ from .base import LinearModel
 
 
 def linear(edges: DataFrame, source: int = 0, categories: tuple[str, ...] = ("I", "II", "III"), margin: int = 1, strict: str = "all", order: DataFrame | None = None, bucket: int | None = None, undirected: bool = False) -> LinearModel:
-    """undirected: the two arcs of an edge are one variable, so equality rows (category EQ, two inequalities each)
-    tie the labels of both: t(u, v) - D(u) = t(v, u) - D(v). They are stated over edge weights, where they
-    are an identity of variables; see undirected_ties()."""
+    """undirected: edges has both arcs of each edge, and they are one variable. The edge form says so by the variable's
+    id; over labels it takes equalities, t(u, v) - D(u) = t(v, u) - D(v), which undirected_ties() gives."""
     order = sssp.settle_order(sssp.distances(edges, source)) if order is None else order
     tree = sssp.tree(edges, order)
     rows = None
@@ -23,7 +22,7 @@ def linear(edges: DataFrame, source: int = 0, categories: tuple[str, ...] = ("I"
     if "III" in categories:
         steps = trace.extractions(tree, strict, margin)
         rows = steps if rows is None else rows.unionByName(steps)
-    return LinearModel(rows, edges, tree, "undirected linear" if undirected else "linear")
+    return LinearModel(rows, edges, tree, "undirected linear" if undirected else "linear", undirected)
 
 
 def undirected_ties(tree: DataFrame, pairs: DataFrame) -> DataFrame:

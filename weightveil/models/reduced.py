@@ -33,4 +33,4 @@ def reduced(edges: DataFrame, source: int = 0, floor: str = "tracked", margin: i
         arcs = non_tree(edges, tree, undirected).join(base, "src").join(F.broadcast(last))  # one row
         own = label("src", "dst")
         rows = rows.unionByName(arcs.select((own * 2).alias("row_id"), F.lit("FLOOR").alias("category"), "lhs_label", own.alias("rhs_label"), F.nullif("base_label", F.lit(-1)).alias("base_label"), F.lit(margin).cast("long").alias("margin"), F.lit(False).alias("vacuous")))
-    return LinearModel(rows, edges, tree, f"reduced, {floor} floor")
+    return LinearModel(rows, edges, tree, f"reduced, {floor} floor", undirected)

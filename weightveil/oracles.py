@@ -192,6 +192,9 @@ def made(names: tuple[str, ...]) -> dict[str, str]:
         "anon_knn_path_part_k20": _sql(part + reduced_anon(SAMPLED + " WHERE rk <= 20"), anon),
         "violations_user": f"SELECT * FROM ({_sql(rows['user'] + SAMPLED_LINEAR + FROM_LABELS + BROKEN, BROKEN_COUNT.format(name='linear'))}) UNION ALL SELECT * FROM ({_sql([*rows['user'], NOISE, *BROKEN], BROKEN_COUNT.format(name='noise'))})",
         "edge_space_nation": _sql(rows["nation"] + EDGE_SPACE, "SELECT * FROM spread"),
+        "edge_space_undirected_nation": _sql(
+            flat["nation"] + PAIRS + ["sides AS (SELECT a AS src, b AS dst, w FROM pairs UNION ALL SELECT b, a, w FROM pairs)"] + searched("sides") + TRACE + STEPS + LINEAR + EDGE_SPACE,
+            "SELECT row_id, category, least(s, t) * 4294967296 + greatest(s, t) AS var_id, CAST(sum(coef) AS INTEGER) AS coef FROM (SELECT row_id, category, coef, var_id // 4294967296 AS s, var_id % 4294967296 AS t FROM wide) GROUP BY ALL HAVING sum(coef) <> 0"),
         "matrix_stats_nation": _sql(rows["nation"] + EDGE_SPACE, "SELECT n_rows, n_vars, nnz, nnz / (n_rows * n_vars) AS density FROM (SELECT count(*) AS n_rows FROM rows), (SELECT count(*) AS n_vars FROM edges), (SELECT count(*) AS nnz FROM cells)"),
         "combined_sources_nation": " UNION ALL ".join(f"SELECT * FROM ({_sql([*base['nation'], *searched(root=v), *STEPS, 'rows AS (SELECT * FROM steps)', *EDGE_SPACE], f'SELECT {v} AS model, category, count(DISTINCT row_id) AS n_rows, count(*) AS nnz FROM spread GROUP BY category')})" for v in (0, 1)),
         # Each rank gap counts once for every tree arc that spans it, so gaps of one are the least.

@@ -65,6 +65,7 @@ def running_min(df: DataFrame, key: str, at: str, value: Column, name: str, buck
     df = df.withColumn("_stretch", F.floor(F.col(at) / bucket))
     earlier = Window.partitionBy(key).orderBy("_stretch").rowsBetween(Window.unboundedPreceding, -1)
     lows = df.groupBy(key, "_stretch").agg(F.min("_value").alias("_low")).select(key, "_stretch", F.min("_low").over(earlier).alias("_low"))
+    lows = lows.filter("_low IS NOT NULL")  # none for a key of one stretch
     inside = Window.partitionBy(key, "_stretch").orderBy(at).rowsBetween(Window.unboundedPreceding, -1)
-    df = df.withColumn("_own", F.min("_value").over(inside)).join(lows, [key, "_stretch"])
+    df = df.withColumn("_own", F.min("_value").over(inside)).join(lows, [key, "_stretch"], "left")
     return df.withColumn(name, F.least("_low", "_own")).drop("_value", "_stretch", "_own", "_low")

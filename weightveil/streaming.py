@@ -6,7 +6,9 @@ between users and kinds of events, and successions inside one shard."""
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
+from functools import partial
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -49,25 +51,39 @@ def anonymize_windows(stream: DataFrame, path: str, source: int = 0, checkpoint:
     return writer.option("checkpointLocation", checkpoint) if checkpoint else writer
 
 
-def _successor(key: tuple, batches: Iterator, state) -> Iterator:
+def late_rows(query) -> int:
+    """Rows that a query's stateful operators dropped behind the watermark, over the batches whose progress is kept."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in json.loads(p.json)["stateOperators"])
+
+
+def _successor(key: tuple, batches: Iterator, state, ttl_ms: int | None = None) -> Iterator:
     import pandas as pd
 
+    if state.hasTimedOut:
+        state.remove()
+        return
     last = state.get[0] if state.exists else None
     rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
     before = rows["user_id"].shift(1)
     if last is not None:
         before.iloc[0] = last
     state.update((int(rows["user_id"].iloc[-1]),))
+    if ttl_ms:
+        state.setTimeoutTimestamp(max(int(rows["at"].max()), state.getCurrentWatermarkMs()) + ttl_ms)
     keep = before.notna() & (before != rows["user_id"])
     yield pd.DataFrame({"shard": key[0], "src": before[keep].astype("int64"), "dst": rows["user_id"][keep].astype("int64")})
 
 
-def shard_successions(events: DataFrame, shards: int = 16) -> DataFrame:
-    """shard, src, dst: users of consecutive events in each shard of event ids, the last user kept as state."""
+def shard_successions(events: DataFrame, shards: int = 16, ttl_ms: int | None = None, late: str = "10 minutes") -> DataFrame:
+    """shard, src, dst: users of consecutive events in each shard of event ids, the last user kept as state.
+    With ttl_ms, a shard's state goes when the watermark, late behind the newest event, is that far past the shard's last."""
     from pyspark.sql.streaming.state import GroupStateTimeout
 
-    keyed = events.select(F.pmod("event_id", F.lit(shards)).cast("long").alias("shard"), "event_id", "user_id", "ts")
-    return keyed.groupBy("shard").applyInPandasWithState(_successor, "shard long, src long, dst long", "last long", "append", GroupStateTimeout.NoTimeout)
+    keyed = events.select(F.pmod("event_id", F.lit(shards)).cast("long").alias("shard"), "event_id", "user_id", "ts", F.unix_millis("ts").alias("at"))
+    if ttl_ms:
+        keyed = keyed.withWatermark("ts", late)
+    until = GroupStateTimeout.EventTimeTimeout if ttl_ms else GroupStateTimeout.NoTimeout
+    return keyed.groupBy("shard").applyInPandasWithState(partial(_successor, ttl_ms=ttl_ms), "shard long, src long, dst long", "last long", "append", until)
 
 
 def drawn_arcs(window: DataFrame, kinds: DataFrame) -> DataFrame:
@@ -76,4 +92,4 @@ def drawn_arcs(window: DataFrame, kinds: DataFrame) -> DataFrame:
     return weights.uniform(arcs)
 
 
-__all__ = ["anonymize_windows", "audit", "drawn_arcs", "label", "shard_successions", "window_edges"]
+__all__ = ["anonymize_windows", "audit", "drawn_arcs", "label", "late_rows", "shard_successions", "window_edges"]

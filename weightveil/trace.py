@@ -13,11 +13,17 @@ from .graph import SOURCE_LABEL, label
 from .sssp import arrivals, tree_label
 
 
+#: A window holds the arcs into one vertex from at most this many sources that settle one after the other.
+STRETCH = 1 << 20
+
+
 def relaxations(edges: DataFrame, order: DataFrame, source: int = 0, bucket: int | None = None) -> DataFrame:
     """src, dst, w, t, rk_src, prev_t, prev_src, category, vacuous: a row for each processed arc.
 
     Category I improves the tentative cost, II doesn't; vacuous: no cost was known. The source's cost is 0
-    from the start. bucket: see order.running_min."""
+    from the start. bucket: see order.running_min; by default STRETCH, where there are more ranks than that."""
+    if bucket is None and order.count() > STRETCH:
+        bucket = STRETCH
     arcs = arrivals(edges, order)
     met = ordered.running_min(arcs, "dst", "rk_src", F.struct("t", "rk_src", "src"), "_best", bucket)
     to_source = F.col("dst") == source

@@ -248,6 +248,7 @@ QUERIES |= {
     "violations_user": _violations,
     "matrix_cells_nation": lambda spark, d: models.linear((s := substrate(spark, d, "nation")).edges, ROOT, order=s.order).to_matrix(),
     "edge_space_nation": lambda spark, d: models.linear((s := substrate(spark, d, "nation")).edges, ROOT, order=s.order).to_edge_space(),
+    "edge_space_undirected_nation": lambda spark, d: models.linear(stored(graph.both_ways(_pairs(spark, d, "nation")).select("src", "dst", "w"), "sides"), ROOT, undirected=True).to_edge_space(),
     "matrix_stats_nation": lambda spark, d: measures.matrix_stats(models.linear((s := substrate(spark, d, "nation")).edges, ROOT, order=s.order)),
     "combined_sources_nation": lambda spark, d: models.combine(*(models.reduced(substrate(spark, d, "nation").edges, v) for v in (0, 1))).groupBy("model", "category").agg(F.countDistinct("row_id").alias("n_rows"), F.count("*").alias("nnz")),
     "solve_simplex_nation": _solved("simplex"),
