@@ -1,7 +1,7 @@
 import duckdb
 import pytest
 
-from weightveil import graphs, workloads
+from weightveil import graphs, oracles, workloads
 
 TABLES = "lineitem orders customer supplier events embeddings pages".split()
 QUICK = ["graph_summary_part", "ball_part_k2", "weights_pareto_user", "linear_rows_user", "linear_counts_user", "reduction_user", "reduced_rows_user", "anon_linear_user", "anon_strided_user", "baseline_noise_user", "mst_rows_user", "knn_rows_user_k5", "knn_set_rows_user_k5", "anon_knn_user", "vecnn_graph_k8", "page_link_summary", "window_arcs_user", "linear_counts_nation", "tree_paths_nation", "matrix_cells_nation"]
@@ -49,3 +49,14 @@ def test_nearest_vectors_of_many_blocks(spark, sf_dir, monkeypatch):
     monkeypatch.setattr(graphs, "MAX_VECTORS", 10, raising=False)
     monkeypatch.setattr(graphs, "VECTORS", 100, raising=False)
     assert whole and sorted(graphs.vector_nn(spark, sf_dir).collect()) == whole
+
+
+def test_gaps_round_like_sql(spark, tmp_path):
+    """Times with parts of a millisecond, halves and times before 1970 among them."""
+    con = duckdb.connect()
+    times = ["1969-12-31 23:59:59.9975", "1969-12-31 23:59:59.998499", "1969-12-31 23:59:59.9995", "1970-01-01 00:00:00", "1970-01-01 00:00:00.0005", "2024-01-01 00:00:11.172425", "2024-01-01 00:00:54.840621", "2024-01-01 00:00:54.840999", "2024-01-01 00:00:54.842499"]
+    rows = ", ".join(f"({k}, {k}, TIMESTAMP '{t}')" for k, t in enumerate(times))
+    con.execute(f"COPY (SELECT k::BIGINT AS event_id, u::BIGINT AS user_id, ts FROM (VALUES {rows}) x(k, u, ts)) TO '{tmp_path}/events.parquet'")
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+    want = con.sql(oracles.ARCS["user"]).fetchall()
+    assert len(want) == 8 and sorted(map(tuple, graphs.succession(spark, str(tmp_path)).collect())) == sorted(want)

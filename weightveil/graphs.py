@@ -34,7 +34,8 @@ def succession(spark: SparkSession, sf_dir: str) -> DataFrame:
     ev = read_table(spark, sf_dir, "events", ["event_id", "user_id", "ts"])
     lagged = order.global_lag(ev, ["ts", "event_id"], ["user_id", "ts"])
     arcs = lagged.filter("prev_user_id != user_id")
-    gap = F.greatest(F.unix_millis(F.col("ts").cast("timestamp")) - F.unix_millis(F.col("prev_ts").cast("timestamp")), F.lit(1).cast("long"))
+    rounded = lambda c: F.round(F.unix_micros(F.col(c).cast("timestamp")), -3)  # noqa: E731 - as epoch_ms of SQL does, halves away from 1970
+    gap = F.greatest(((rounded("ts") - rounded("prev_ts")) / 1000).cast("long"), F.lit(1).cast("long"))
     return arcs.groupBy(F.col("prev_user_id").alias("src"), F.col("user_id").alias("dst")).agg(F.min(gap).alias("gap_ms"))
 
 
