@@ -2,9 +2,11 @@
 
 import hashlib
 import re
+import struct
 import zlib
 from collections import Counter
 from math import log10
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -266,6 +268,30 @@ def test_media(docs, empty):
     assert telephony.opened(b"RIFFxxxxWAVE") is None and telephony.opened(None) is None
 
 
+def test_media_store_their_pcm(spark, docs):
+    """Every document's PCM lies in the shared folder, sample by sample as written out here, and the features are of those bytes."""
+    before = set(Path(common.work_dir(spark)).glob("*"))
+    got = telephony.measured(telephony.stored_media(docs)).select("doc_id", "n_bytes", "feature").collect()
+    new = set(Path(common.work_dir(spark)).glob("*")) - before
+    assert [p.name[:4] for p in new] == ["pcm-"]
+    pcm = spark.read.parquet(str(new.pop())).select("doc_id", "n_bytes", "pcm").collect()
+    assert len(got) == len(pcm) == len(ROWS)
+    opened = {(r.doc_id, r.n_bytes): telephony.opened(r.pcm) for r in pcm}
+    for doc_id, t, _ in ROWS:
+        b = (t or "").encode()
+        codes = b + b"\xff" * ((-len(b)) % 576 or (0 if b else 576))
+        x = []
+        for c in codes:
+            c ^= 255
+            size = (((c & 15) * 8 + 132) << (c >> 4 & 7)) - 132
+            x.append(-size if c & 128 else size)
+        wide = [y for a, b in zip(x, x[1:] + x[-1:], strict=True) for y in (a, (a + b) // 2)]
+        assert opened[doc_id, len(b)] == ("pcm", 16000, struct.pack(f"<{len(wide)}h", *wide))
+    for r in got:
+        payload = opened[r.doc_id, r.n_bytes][2]
+        assert r.feature.endswith(f" pcm_rate=16000 pcm_samples={len(payload) // 2} pcm_crc32={zlib.crc32(payload):08x}")
+
+
 def test_quality(spark, docs, empty):
     labels = spark.createDataFrame([(1, 1), (1, 1), (2, 1), (3, 1), (9, 1), (12, 0), (14, 0), (15, None), (99, 0)], "doc_id long, quality int")
     out = quality_votes.scored(docs, labels)

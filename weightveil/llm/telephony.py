@@ -2,7 +2,7 @@
 
 mu-law and A-law codes expand through tables of 256 samples. ADPCM blocks hold a start value, a step
 index and 4-bit codes; a numpy step decodes the k-th code of all blocks at once. PCM is resampled by linear
-interpolation and stored as 16-bit RIFF.
+interpolation and stored as 16-bit RIFF. The query stores both, the container and its PCM, and takes its figures from the bytes read back.
 
 A container keeps its payload byte for byte, so a payload stored as mu-law codes comes back as it was.
 
@@ -13,11 +13,12 @@ from __future__ import annotations
 
 import hashlib
 import struct
+import uuid
 import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 from . import common
 
@@ -159,39 +160,82 @@ def to_pcm(media: DataFrame, rate: int = PCM_RATE) -> DataFrame:
 FEATURES = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
-def measured(media: DataFrame, rate: int = PCM_RATE) -> DataFrame:
-    """Digests and features of stored media, from the bytes as they are read back. The payload is
-    heard three ways: by its own codec, by the other law and as ADPCM blocks."""
+def heard(media: DataFrame, rate: int = PCM_RATE) -> DataFrame:
+    """Digests and features of stored media, from the bytes as they are read back, and the column pcm that to_pcm makes.
+    The payload is heard three ways: by its own codec, by the other law and as ADPCM blocks."""
 
     def run(it):
-        names = [c.split(" ")[0] for c in FEATURES.split(", ")]
+        names = [c.split(" ")[0] for c in FEATURES.split(", ")] + ["pcm"]
         for rows, _, _ in common.batches(it, "media"):
             stored = rows.column("media").to_pylist()
             got = [opened(m) for m in stored]
             whole = [np.frombuffer(g[2], np.uint8)[: len(g[2]) // BLOCK * BLOCK].reshape(-1, BLOCK) if g else np.zeros((0, BLOCK), np.uint8) for g in got]
-            heard = decode_adpcm(np.concatenate(whole)) if whole else np.zeros((0, 1), np.int16)
-            power = np.einsum("ij,ij->i", heard, heard, dtype=np.int64)
+            spoken = decode_adpcm(np.concatenate(whole)) if whole else np.zeros((0, 1), np.int16)
+            power = np.einsum("ij,ij->i", spoken, spoken, dtype=np.int64)
             ends = np.cumsum([len(x) for x in whole])
             out = []
             for m, g, blocks, end in zip(stored, got, whole, ends, strict=True):
                 if g is None:
-                    out.append((None,) * 6)
+                    out.append((None,) * 7)
                     continue
                 codec, own_rate, payload = g
                 x = samples(codec, payload)
                 codes = np.bincount(np.frombuffer(payload, np.uint8), minlength=256)
                 loud = lambda t: (float((codes * t.astype(np.int64) ** 2).sum()) / max(len(payload), 1)) ** 0.5  # noqa: B023, E731
-                adpcm = (float(power[end - len(blocks) : end].sum()) / max(len(blocks) * heard.shape[1], 1)) ** 0.5
-                pcm = resampled(x, own_rate, rate)
-                feature = f"mulaw_rms={loud(MULAW):.2f} alaw_rms={loud(ALAW):.2f} adpcm_rms={adpcm:.2f} peak={int(np.abs(x.astype(np.int32)).max(initial=0))} crossings={int(((x[1:] < 0) != (x[:-1] < 0)).sum())} pcm_rate={rate} pcm_samples={len(pcm)} pcm_crc32={zlib.crc32(pcm.tobytes()):08x}"
-                out.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(m), hashlib.sha256(m).hexdigest(), feature))
-            kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
+                adpcm = (float(power[end - len(blocks) : end].sum()) / max(len(blocks) * spoken.shape[1], 1)) ** 0.5
+                feature = f"mulaw_rms={loud(MULAW):.2f} alaw_rms={loud(ALAW):.2f} adpcm_rms={adpcm:.2f} peak={int(np.abs(x.astype(np.int32)).max(initial=0))} crossings={int(((x[1:] < 0) != (x[:-1] < 0)).sum())}"
+                pcm = container(resampled(x, own_rate, rate).tobytes(), "pcm", rate)
+                out.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(m), hashlib.sha256(m).hexdigest(), feature, pcm))
+            kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary())
             yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("n_bytes"), *(pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True))], names=names)
 
     common.ship(media.sparkSession)
-    return media.select("doc_id", "n_bytes", "media").mapInArrow(run, FEATURES)
+    return media.select("doc_id", "n_bytes", "media").mapInArrow(run, f"{FEATURES}, pcm binary")
+
+
+def finished(found: DataFrame) -> DataFrame:
+    """What heard() gives, with the figures of its PCM, from the bytes as they are read back, in place of the PCM."""
+
+    def run(it):
+        names = [c.split(" ")[0] for c in FEATURES.split(", ")]
+        for rows, _, _ in common.batches(it, "pcm"):
+            out = []
+            for feature, m in zip(rows.column("feature").to_pylist(), rows.column("pcm").to_pylist(), strict=True):
+                g = opened(m)
+                out.append(g and f"{feature} pcm_rate={g[1]} pcm_samples={len(g[2]) // 2} pcm_crc32={zlib.crc32(g[2]):08x}")
+            yield pa.RecordBatch.from_arrays([*(rows.column(c) for c in names[:-1]), pa.array(out, pa.string())], names=names)
+
+    common.ship(found.sparkSession)
+    return found.mapInArrow(run, FEATURES)
+
+
+#: Media are heard in so many pieces at most: a piece's files go once its PCM is written, so the two are never both there whole.
+PIECES = 8
+#: zstd level of stored PCM: at sf0.1 it takes 1.19 times the table of documents (at level 3, written by pyarrow, 1.32).
+PCM_LEVEL = 6
+
+
+def stored_pcm(spark: SparkSession, media: DataFrame, rate: int = PCM_RATE) -> DataFrame:
+    """What heard() gives of a written table of media, written as Parquet in the shared folder and read again. The files
+    of media are deleted."""
+    path = f"{common.work_dir(spark)}/pcm-{uuid.uuid4().hex}"
+    files = sorted(media.inputFiles())
+    for k in range(min(PIECES, len(files))):
+        piece = files[k::PIECES]
+        found = heard(spark.read.schema(media.schema).parquet(*piece), rate)
+        found.write.mode("append").option("compression", "zstd").option("parquet.compression.codec.zstd.level", PCM_LEVEL).parquet(path)
+        common.drop(spark, *piece)
+    return spark.read.schema(f"{FEATURES}, pcm binary").parquet(path)
+
+
+def measured(media: DataFrame, rate: int = PCM_RATE) -> DataFrame:
+    """Digests and features of media. Both are stored and read back: media as they are given, then their PCM, which stays."""
+    spark = media.sparkSession
+    written, path = common.stored(media, "media")
+    pcm = stored_pcm(spark, written, rate)
+    common.drop(spark, path)
+    return finished(pcm)
 
 
 def op2(spark, sf_dir: str) -> DataFrame:
-    media, _ = common.stored(stored_media(common.table(spark, sf_dir, "documents")), "media")
-    return measured(media)
+    return measured(stored_media(common.table(spark, sf_dir, "documents")))
