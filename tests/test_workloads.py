@@ -1,7 +1,7 @@
 import duckdb
 import pytest
 
-from weightveil import graphs, oracles, workloads
+from weightveil import graphs, measures, oracles, workloads
 
 TABLES = "lineitem orders customer supplier events embeddings pages".split()
 QUICK = ["graph_summary_part", "ball_part_k2", "weights_pareto_user", "linear_rows_user", "linear_counts_user", "reduction_user", "reduced_rows_user", "anon_linear_user", "anon_strided_user", "baseline_noise_user", "mst_rows_user", "knn_rows_user_k5", "knn_set_rows_user_k5", "anon_knn_user", "vecnn_graph_k8", "page_link_summary", "window_arcs_user", "linear_counts_nation", "tree_paths_nation", "matrix_cells_nation"]
@@ -60,3 +60,14 @@ def test_gaps_round_like_sql(spark, tmp_path):
     con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
     want = con.sql(oracles.ARCS["user"]).fetchall()
     assert len(want) == 8 and sorted(map(tuple, graphs.succession(spark, str(tmp_path)).collect())) == sorted(want)
+
+
+@pytest.fixture(scope="module")
+def searched_before(spark, sf_dir):
+    workloads.substrate(spark, sf_dir, "nation").trace.count()
+
+
+@pytest.mark.parametrize("name", ["linear_rows_nation"])
+def test_queries_read_their_tables_whatever_ran_before(spark, sf_dir, searched_before, name):
+    _, done = measures.run_stats(spark, lambda: workloads.QUERIES[name](spark, sf_dir).collect())
+    assert done["most_rows"] >= spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() > 0

@@ -43,6 +43,8 @@ class Substrate:
         return self._once("trace", lambda: trace.relaxations(self.edges, self.order, self.source))
 
 
+#: Graphs whose search queries share. That of nations takes seconds, so a query on it makes its own from the tables.
+SHARED = ("part", "trade", "user")
 _known: dict[tuple, Substrate] = {}
 
 
@@ -51,18 +53,23 @@ def whole(spark: SparkSession, sf_dir: str, g: str) -> DataFrame:
 
 
 def substrate(spark: SparkSession, sf_dir: str, g: str, weigh: str = "uniform") -> Substrate:
-    """Kept for the life of the session's application, so that queries on one graph share its search."""
+    """Kept for the life of the session's application where g is in SHARED, so that queries on one graph share its search."""
     key = (spark.sparkContext.applicationId, sf_dir, g, weigh)
-    if key not in _known:
-        arcs = BUILDERS[g](spark, sf_dir)
-        if weigh == "cents":
-            edges = weights.from_column(arcs, "cents", "sum")
-        elif weigh == "gap":
-            edges = weights.from_column(arcs, "gap_ms", "min")
-        else:
-            edges = weights.draw(arcs, weigh)
-        _known[key] = Substrate(stored(extract.ball(edges, ROOT, HOPS), g))
-    return _known[key]
+    if key in _known:
+        return _known[key]
+    arcs = BUILDERS[g](spark, sf_dir)
+    if weigh == "cents":
+        edges = weights.from_column(arcs, "cents", "sum")
+    elif weigh == "gap":
+        edges = weights.from_column(arcs, "gap_ms", "min")
+    else:
+        edges = weights.draw(arcs, weigh)
+    if g not in SHARED:
+        edges = stored(edges, "arcs")  # few rows of many: the ball's rounds don't read the tables again
+    made = Substrate(stored(extract.ball(edges, ROOT, HOPS), g))
+    if g in SHARED:
+        _known[key] = made
+    return made
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -250,7 +257,7 @@ QUERIES |= {
     "edge_space_nation": lambda spark, d: models.linear((s := substrate(spark, d, "nation")).edges, ROOT, order=s.order).to_edge_space(),
     "edge_space_undirected_nation": lambda spark, d: models.linear(stored(graph.both_ways(_pairs(spark, d, "nation")).select("src", "dst", "w"), "sides"), ROOT, undirected=True).to_edge_space(),
     "matrix_stats_nation": lambda spark, d: measures.matrix_stats(models.linear((s := substrate(spark, d, "nation")).edges, ROOT, order=s.order)),
-    "combined_sources_nation": lambda spark, d: models.combine(*(models.reduced(substrate(spark, d, "nation").edges, v) for v in (0, 1))).groupBy("model", "category").agg(F.countDistinct("row_id").alias("n_rows"), F.count("*").alias("nnz")),
+    "combined_sources_nation": lambda spark, d: models.combine(*(models.reduced(e, v) for e in [substrate(spark, d, "nation").edges] for v in (0, 1))).groupBy("model", "category").agg(F.countDistinct("row_id").alias("n_rows"), F.count("*").alias("nnz")),
     "solve_simplex_nation": _solved("simplex"),
     "solve_pdhg_nation": _solved("pdhg"),
     "disclosure_user": lambda spark, d: measures.disclosure((s := substrate(spark, d, "user")).edges, assign.reduced(s.edges, ROOT, s.order)),
