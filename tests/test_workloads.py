@@ -67,7 +67,7 @@ def searched_before(spark, sf_dir):
     workloads.substrate(spark, sf_dir, "nation").trace.count()
 
 
-@pytest.mark.parametrize("name", ["linear_rows_nation", "matrix_cells_nation", "matrix_stats_nation", "reduction_nation", "sql_hops_nation", "sssp_dist_nation"])
+@pytest.mark.parametrize("name", ["linear_rows_nation", "matrix_cells_nation", "matrix_stats_nation", "reduction_nation", "sql_hops_nation", "sssp_dist_nation", "tree_paths_nation"])
 def test_queries_read_their_tables_whatever_ran_before(spark, sf_dir, searched_before, name):
     _, done = measures.run_stats(spark, lambda: workloads.QUERIES[name](spark, sf_dir).collect())
     assert done["most_rows"] >= spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() > 0
